@@ -41,7 +41,7 @@ CHECKSUM_FLAG = 0x80
 
 FRAME_BYTES = 1 << 18
 FILE_BYTES = 1 << 28
-LEVEL = 3
+LEVEL = 1
 
 
 def file_system(path: str):

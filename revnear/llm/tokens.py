@@ -3,13 +3,14 @@
 from __future__ import annotations
 
 import re
+import string
 import sys
 import types
 
 import numpy as np
 
-#: Texts up to this many characters are encoded in one call; longer ones are cut where no token can cross.
-CALL_CHARS = 1 << 18
+#: Texts of about so many characters go through the encoder together: their pieces fit the processor's cache.
+CALL_CHARS = 1 << 16
 #: Encoded words that a worker remembers at most.
 CACHE_WORDS = 600_000
 END_ID = 0
@@ -30,44 +31,61 @@ def worker_store() -> types.ModuleType:
 def encoder(path: str):
     """texts -> for each its ids as little-endian unsigned 32-bit integers, end id included.
 
-    In a byte-level vocabulary no token runs over the border before a space, or around a line feed, that stands between
-    two characters other than white space. So texts are cut there into words, each distinct word is encoded once, many
-    in one call with line feeds between them, and the ids are put together. Words that hold other white space are
-    encoded one by one, texts that spell a special token whole.
+    The vocabulary's own pattern cuts a text into pieces that don't depend on what stands before them: a run of other
+    characters than white space with the space before it, or white space. Each distinct piece is encoded once, many in
+    one call with line feeds between them, and the ids are put together. A piece of letters and then marks is two
+    tokens' worth at least, so only its letters are encoded. Texts that spell a special token or hold characters that
+    Python and the pattern take for different white space are encoded whole.
     """
     store = worker_store()
     if getattr(store, "path", None) != path:
         from tokenizers import Tokenizer
 
-        store.path, store.tokenizer, store.cache = path, Tokenizer.from_file(path), {}
+        store.path, store.tokenizer, store.young, store.old = path, Tokenizer.from_file(path), {}, {}
         store.special = [x.content for x in store.tokenizer.get_added_tokens_decoder().values()]
-    tokenizer, special = store.tokenizer, store.special
-    border = re.compile(r"(?<=\S)(?= \S)|(?<=\S)(?=\n\S)|(?<=\S\n)(?=\S)")
-    odd = re.compile(r"\s")
+    tokenizer, odd = store.tokenizer, (*store.special, "\x1c", "\x1d", "\x1e", "\x1f")
+    pieces = re.compile(r" ?\S+|\s+(?!\S)|\s").findall
     end = np.array([END_ID], "<u4").tobytes()
     feed = tokenizer.encode("\n", add_special_tokens=False).ids
 
     def one(text: str) -> bytes:
         return np.array(tokenizer.encode(text, add_special_tokens=False).ids, "<u4").tobytes()
 
-    def learn(words: list[str], cache: dict) -> None:
-        plain = [w for w in words if not odd.search(w, 1) and w != "\n"] if len(feed) == 1 else []
-        for k in range(0, len(plain), 8192):
-            some = plain[k : k + 8192]
-            ids = np.array(tokenizer.encode("\n".join(some), add_special_tokens=False).ids, "<u4")
-            cuts = np.flatnonzero(ids == feed[0])
-            if len(cuts) == len(some) - 1:
-                raw, at = ids.tobytes(), [-4, *(4 * cuts).tolist(), 4 * len(ids)]
-                cache.update((w, raw[at[i] + 4 : at[i + 1]]) for i, w in enumerate(some))
-        cache.update((w, one(w)) for w in words if w not in cache)
+    def joined(words: list[str], known: dict) -> None:
+        """Encode words without white space but a leading space, in one call."""
+        ids = np.array(tokenizer.encode_batch_fast(["\n".join(words)], add_special_tokens=False)[0].ids, "<u4")
+        cuts = np.flatnonzero(ids == feed[0])
+        if len(cuts) == len(words) - 1:
+            raw, at = ids.tobytes(), [-4, *(4 * cuts).tolist(), 4 * len(ids)]
+            known.update((w, raw[at[i] + 4 : at[i + 1]]) for i, w in enumerate(words))
+
+    def learn(words: set[str], known: dict) -> None:
+        split, need = [], []
+        for w in words:
+            stem = w.rstrip(string.punctuation)
+            if len(stem) < len(w) and stem.lstrip(" ").isalpha():
+                tail = w[len(stem) :]
+                split.append((w, stem, tail))
+                need += [x for x in (stem, tail) if x not in known]
+            else:
+                need.append(w)
+        need = list(dict.fromkeys(need))
+        plain = [w for w in need if not w.isspace()] if len(feed) == 1 else []
+        for k in range(0, len(plain), 512):
+            joined(plain[k : k + 512], known)
+        known.update((w, one(w)) for w in need if w not in known)
+        known.update((w, known[stem] + known[tail]) for w, stem, tail in split)
 
     def encode(texts: list[str | None]) -> list[bytes]:
-        if len(store.cache) > CACHE_WORDS:
-            store.cache = {}
-        cache = store.cache
-        parts = [border.split(t) if t and not any(s in t for s in special) else [] for t in texts]
-        learn(list({w for p in parts for w in p if w not in cache}), cache)
-        return [(one(t) if t and not p else b"".join(map(cache.__getitem__, p))) + end for t, p in zip(texts, parts)]
+        parts = [pieces(t) if t and not any(x in t for x in odd) else [] for t in texts]
+        if len(store.young) > CACHE_WORDS:  # what isn't met again while the next generation fills is forgotten
+            store.young, store.old = {}, store.young
+        young, old = store.young, store.old
+        new = {w for p in parts for w in p if w not in young}
+        again = new & old.keys()
+        young.update((w, old[w]) for w in again)
+        learn(new - again, young)
+        return [(one(t) if t and not p else b"".join(map(young.__getitem__, p))) + end for t, p in zip(texts, parts)]
 
     return encode
 
