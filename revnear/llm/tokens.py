@@ -12,7 +12,7 @@ import numpy as np
 #: Texts of about so many characters go through the encoder together: their pieces fit the processor's cache.
 CALL_CHARS = 1 << 16
 #: Encoded words that a worker remembers at most.
-CACHE_WORDS = 600_000
+CACHE_WORDS = 400_000
 END_ID = 0
 
 
@@ -81,7 +81,7 @@ def encoder(path: str):
         if len(store.young) > CACHE_WORDS:  # what isn't met again while the next generation fills is forgotten
             store.young, store.old = {}, store.young
         young, old = store.young, store.old
-        new = {w for p in parts for w in p if w not in young}
+        new = {w for p in parts for w in set(p).difference(young)}
         again = new & old.keys()
         young.update((w, old[w]) for w in again)
         learn(new - again, young)
