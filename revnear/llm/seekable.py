@@ -42,6 +42,8 @@ CHECKSUM_FLAG = 0x80
 FRAME_BYTES = 1 << 18
 FILE_BYTES = 1 << 28
 LEVEL = 1
+#: Encoded pieces that a worker remembers in each of two generations; the writer needs memory beside them.
+REMEMBER = 500_000
 
 
 def file_system(path: str):
@@ -152,7 +154,7 @@ def write_tokens(docs: DataFrame, path: str, tokenizer: str | None = None) -> Da
     vocabulary = tokenizer or tokenizer_file()
 
     def write(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        encode, task = encoder(vocabulary), TaskContext.get()
+        encode, task = encoder(vocabulary, REMEMBER), TaskContext.get()
         stem = f"{path}/part-{task.partitionId():06d}-{task.taskAttemptId():x}"
         writer, made = None, []
 

@@ -12,7 +12,7 @@ import numpy as np
 #: Texts of about so many characters go through the encoder together: their pieces fit the processor's cache.
 CALL_CHARS = 1 << 16
 #: Encoded words that a worker remembers at most.
-CACHE_WORDS = 400_000
+CACHE_WORDS = 600_000
 END_ID = 0
 
 
@@ -28,7 +28,7 @@ def worker_store() -> types.ModuleType:
     return sys.modules.setdefault("_revnear_worker", types.ModuleType("_revnear_worker"))
 
 
-def encoder(path: str):
+def encoder(path: str, remember: int = CACHE_WORDS):
     """texts -> for each its ids as little-endian unsigned 32-bit integers, end id included.
 
     The vocabulary's own pattern cuts a text into pieces that don't depend on what stands before them: a run of other
@@ -78,7 +78,7 @@ def encoder(path: str):
 
     def encode(texts: list[str | None]) -> list[bytes]:
         parts = [pieces(t) if t and not any(x in t for x in odd) else [] for t in texts]
-        if len(store.young) > CACHE_WORDS:  # what isn't met again while the next generation fills is forgotten
+        if len(store.young) > remember:  # what isn't met again while the next generation fills is forgotten
             store.young, store.old = {}, store.young
         young, old = store.young, store.old
         new = {w for p in parts for w in set(p).difference(young)}
