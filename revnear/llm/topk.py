@@ -30,47 +30,62 @@ K = 10
 EVERY = 100
 CANDIDATES = 8_192
 QUERIES = 512
-#: Share of the lists that is read in a round.
-ROUND = 1 / 8
+#: Shares of the lists that have been read after each round.
+READS = (0.25, 0.5, 0.75, 1.0)
+#: Reading stops with so many times k candidates left.
+FEW = 8
 
 
 class SortedLists:
-    """A block of integer vectors (n, d) with, for each dimension, the order of its candidates by component."""
+    """A block of integer vectors (n, d) with each dimension's list sorted.
+
+    How far a list has been read is the same for all queries that read it from the same end, so the bounds of all
+    candidates for all queries are two products of matrices: an unread entry stands for the value where reading stopped
+    (upper bound) or for the last of the list (lower bound). All numbers are integers below 2^53 and so are exact.
+    """
 
     def __init__(self, ids: np.ndarray, x: np.ndarray):
         order = np.argsort(ids, kind="stable")
-        self.ids, self.x = ids[order], x[order]
-        self.order = np.argsort(self.x, axis=0, kind="stable")
-        self.rank = np.empty_like(self.order)
-        np.put_along_axis(self.rank, self.order, np.arange(len(x))[:, None], axis=0)
-        self.sorted = np.take_along_axis(self.x, self.order, axis=0)
-
-    def search(self, q: np.ndarray, k: int, skip: int | None = None) -> tuple[np.ndarray, np.ndarray, float]:
-        """(ids, scores) of the k best, and the share of list entries read."""
-        n, d = self.x.shape
-        alive = np.arange(n) if skip is None else np.flatnonzero(self.ids != skip)
-        used = np.flatnonzero(q)
-        up = q[used] > 0
-        worst = np.where(up, self.sorted[0, used], self.sorted[-1, used]) * q[used]
-        lower = upper = None
-        depth, step = 0, max(1, int(n * ROUND))
-        while len(alive) > k or lower is None:
-            depth = min(n, depth + step)
-            at = self.sorted[np.where(up, n - depth, depth - 1), used]
-            # an entry has been read where its place from the preferred end is within the depth
-            place = self.rank[np.ix_(alive, used)]
-            read = np.where(up, place >= n - depth, place < depth)
-            value = self.x[np.ix_(alive, used)] * q[used]
-            lower = np.where(read, value, worst).sum(1)
-            upper = np.where(read, value, at * q[used]).sum(1)
-            if depth == n:
+        self.ids, self.x = ids[order], x[order].astype(np.float64)
+        self.sorted = np.sort(self.x, axis=0)
+
+    def bounds(self, q: np.ndarray, depth: int) -> tuple[np.ndarray, np.ndarray]:
+        """(lower, upper), each (queries, n), after reading `depth` entries of each list."""
+        n = len(self.x)
+        up, down = np.maximum(q, 0), np.minimum(q, 0)
+        from_top, from_end = self.sorted[n - depth], self.sorted[depth - 1]
+        upper = up @ np.maximum(self.x, from_top).T + down @ np.minimum(self.x, from_end).T
+        if depth == n:
+            return upper, upper
+        worst_up = np.where(self.x >= from_top, self.x, self.sorted[0])
+        worst_down = np.where(self.x <= from_end, self.x, self.sorted[-1])
+        return up @ worst_up.T + down @ worst_down.T, upper
+
+    def search(self, queries: np.ndarray, k: int, own: np.ndarray) -> list[tuple[np.ndarray, np.ndarray, float]]:
+        """For each query (ids, scores) of its k best and the share of the lists read. own: the id it must not find."""
+        n = len(self.x)
+        q = queries.astype(np.float64)
+        out: list = [None] * len(q)
+        open_ = np.arange(len(q))
+        for share in READS:
+            depth = max(1, min(n, int(np.ceil(n * share))))
+            lower, upper = self.bounds(q[open_], depth)
+            self_ = self.ids[None, :] == own[open_, None]
+            if self_.any():
+                lower, upper = np.where(self_, -np.inf, lower), np.where(self_, -np.inf, upper)
+            kth = np.partition(lower, n - k, axis=1)[:, n - k] if n > k else np.full(len(open_), -np.inf)
+            alive = (upper >= kth[:, None]) & ~self_
+            few = (alive.sum(1) <= FEW * k) | (depth == n)
+            for i in np.flatnonzero(few):
+                # nobody else can qualify: resolve the final scores of those that are left
+                left = np.flatnonzero(alive[i])
+                score = self.x[left] @ q[open_[i]]
+                best = np.lexsort((self.ids[left], -score))[:k]
+                out[open_[i]] = self.ids[left][best], score[best].astype(np.int64), depth / n
+            open_ = open_[~few]
+            if not len(open_):
                 break
-            if len(alive) > k:
-                kth = np.partition(lower, len(lower) - k)[len(lower) - k]
-                alive = alive[upper >= kth]
-        score = (self.x[np.ix_(alive, used)] * q[used]).sum(1)  # the survivors' lists, read to the end
-        best = np.lexsort((self.ids[alive], -score))[:k]
-        return self.ids[alive][best], score[best], depth / n
+        return out
 
 
 def integer_vectors(vectors: DataFrame, scale: int = SCALE) -> DataFrame:
@@ -100,8 +115,7 @@ def top_k(vectors: DataFrame, queries: DataFrame, k: int = K, candidates: int =
         lists = SortedLists(ids[~asks], x[~asks])
         out: dict[str, list] = {"query_id": [], "vec_id": [], "score": []}
         if len(lists.ids):
-            for qid, q in zip(ids[asks].tolist(), x[asks]):
-                found, score, _ = lists.search(q, k, qid)
+            for qid, (found, score, _) in zip(ids[asks].tolist(), lists.search(x[asks], k, ids[asks])):
                 out["query_id"] += [qid] * len(found)
                 out["vec_id"] += found.tolist()
                 out["score"] += score.tolist()
