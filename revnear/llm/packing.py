@@ -23,10 +23,11 @@ from pyspark import TaskContext
 from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
-from revnear.llm.tokens import encoder, groups, tokenizer_file
+from revnear.llm.tokens import CACHE_WORDS, encoder, groups, tokenizer_file
 from revnear.plans.shared import load, materialise
 
 SEQUENCE = 1024
+STAGE_REMEMBERS = 150_000
 NAMES = ["start", "length", "ids_crc32", "doc_tokens", "part", "rank_in_part"]
 
 
@@ -69,14 +70,14 @@ def slots(patterns: list[tuple[int, tuple[int, ...]]]) -> pd.DataFrame:
     return pd.DataFrame(rows, columns=names, dtype="int64").sort_values(["length", "first"], ignore_index=True)
 
 
-def pieces(docs: DataFrame, key: list[str], room: int = SEQUENCE, tokenizer: str | None = None) -> DataFrame:
+def pieces(docs: DataFrame, key: list[str], room: int = SEQUENCE, tokenizer: str | None = None, remember: int = CACHE_WORDS) -> DataFrame:
     """key columns, start, length, ids_crc32, doc_tokens, part and rank_in_part (within part and length)."""
     vocabulary = tokenizer or tokenizer_file()
     schema = ", ".join(f"`{k}` {docs.schema[k].dataType.simpleString()}" for k in key)
     schema += ", start long, length long, ids_crc32 long, doc_tokens long, part int, rank_in_part long"
 
     def cut(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        encode, part, seen = encoder(vocabulary), TaskContext.get().partitionId(), defaultdict(int)
+        encode, part, seen = encoder(vocabulary, remember), TaskContext.get().partitionId(), defaultdict(int)
         for batch in batches:
             texts = batch.column("_pack_text").to_pylist()
             rows = []
@@ -97,9 +98,9 @@ def pieces(docs: DataFrame, key: list[str], room: int = SEQUENCE, tokenizer: str
     return docs.select(*key, F.col("text").cast("string").alias("_pack_text")).mapInArrow(cut, schema)
 
 
-def pack(docs: DataFrame, key: list[str], room: int = SEQUENCE, tokenizer: str | None = None) -> DataFrame:
+def pack(docs: DataFrame, key: list[str], room: int = SEQUENCE, tokenizer: str | None = None, remember: int = CACHE_WORDS) -> DataFrame:
     """The pieces of each document with sequence_id, offset and the sequence's filled length."""
-    cut = materialise(pieces(docs, key, room, tokenizer), "pieces")
+    cut = materialise(pieces(docs, key, room, tokenizer, remember), "pieces")
     counts = materialise(cut.groupBy("part", "length").agg(F.count("*").alias("n")), "piece-counts")
     histogram = {r["length"]: r["n"] for r in counts.groupBy("length").agg(F.sum("n").alias("n")).collect()}
     table = slots(shortest_pack_first(histogram, room))
@@ -136,5 +137,6 @@ def query(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def stage(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """Last pipeline stage: where each piece of each document of the mix goes."""
-    return pack(docs, ["doc_id"])
+    """Last pipeline stage: where each piece of each document of the mix goes. Workers keep what earlier stages made them
+    hold, so this one remembers fewer pieces than the operator by itself."""
+    return pack(docs, ["doc_id"], remember=STAGE_REMEMBERS)
