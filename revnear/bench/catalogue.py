@@ -223,15 +223,15 @@ for key, run in EXPERIMENTS.items():
 
 
 def sql_functions(spark, sf_dir):
-    """The SQL surface: inlined functions over the registered views."""
+    """The SQL surface: how many of the other sites each user prefers to a site, by an inlined function over views."""
     G.register_functions(spark)
-    u, f, s = fixture(spark, sf_dir, "market")
-    for name, df in (("rn_users", u), ("rn_facilities", f), ("rn_sites", s)):
-        df.createOrReplaceTempView(name)
-    return spark.sql("SELECT s.qid, u.id AS uid, count_if(prunes(u.x, u.y, f.x, f.y, s.qx, s.qy)) AS closer FROM rn_sites s CROSS JOIN rn_users u CROSS JOIN rn_facilities f WHERE u.id % 50 = 0 GROUP BY s.qid, u.id")
+    u, _, s = fixture(spark, sf_dir, "market")
+    u.createOrReplaceTempView("rn_users")
+    W.checked(s).createOrReplaceTempView("rn_sites")
+    return spark.sql("SELECT s.qid, u.id AS uid, count_if(prunes(u.x, u.y, o.qx, o.qy, s.qx, s.qy)) AS closer FROM rn_users u JOIN rn_sites s JOIN rn_sites o ON s.qid <> o.qid GROUP BY s.qid, u.id")
 
 
 M = parts_sql("market", DUCKDB)
-add("sql_prunes_market", sql_functions, f"WITH facilities AS ({M['facilities']}), users AS ({M['users']}), sites AS ({M['sites']}) SELECT qid, u.id AS uid, count(*) FILTER ((u.x-f.x)*(u.x-f.x)+(u.y-f.y)*(u.y-f.y) < (u.x-qx)*(u.x-qx)+(u.y-qy)*(u.y-qy)) AS closer FROM sites, users u, facilities f WHERE u.id % 50 = 0 GROUP BY qid, u.id")
+add("sql_prunes_market", sql_functions, f"WITH users AS ({M['users']}), sites AS ({M['sites']}) SELECT s.qid, u.id AS uid, count(*) FILTER ((u.x-o.qx)*(u.x-o.qx)+(u.y-o.qy)*(u.y-o.qy) < (u.x-s.qx)*(u.x-s.qx)+(u.y-s.qy)*(u.y-s.qy)) AS closer FROM users u, sites s, sites o WHERE s.qid <> o.qid GROUP BY s.qid, u.id")
 
 __all__ = ["FIXTURES", "ORACLE_SQL", "QUERIES"]

@@ -2,16 +2,15 @@
 
 from __future__ import annotations
 
-import numpy as np
 import pandas as pd
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from revnear.measure import costs as C
 from revnear.model.adapters import fixture, points
-from revnear.replay.run import METHODS, strategy
+from revnear.replay.run import METHODS
 from revnear.replay.spark import costs, tree
-from revnear.replay.tree import Trace, best_first, fanout_for
+from revnear.replay.tree import fanout_for
 
 SITES = 10
 
@@ -35,26 +34,19 @@ def e01_penalty(spark, sf_dir):
     return C.penalised_totals(measured(spark, sf_dir, "embedding", methods=five))
 
 
-def e02_filter_power(spark, sf_dir, name="orders", ks=(1, 2, 5, 10), sites=3):
-    """Nodes and points that one half-plane test filters and the other doesn't, on the members of window_trim."""
+def e02_filter_power(spark, sf_dir, name="orders", ks=(1, 2, 5, 10), sites=SITES):
+    """Nodes and points that one half-plane test filters and the other doesn't, on the same members, over whole runs of
+    window_trim."""
     u, f, s = fixture(spark, sf_dir, name, sites)
     ft, ut = tree(f), tree(u)
 
     def run(batches):
         for pdf in batches:
-            rows = []
-            for q in pdf.itertuples():
-                shift = np.array([q.qx, q.qy])
-                for k in ks:
-                    h = strategy("window_trim", k, [-(1 << 26)] * 2 + [1 << 26] * 2, repeat=False)
-                    best_first(ft, (q.qx, q.qy), lambda b: False, lambda i, g: h.add(g) if g.any() and i % 7 == 0 else None, Trace(), "filter", "F")  # noqa: B023
-                    boxes = (ut.boxes[0] - np.r_[shift, shift]).tolist()
-                    rows.append({"qid": q.qid, "k": k, **C.filter_power(h.g, boxes, ut.xy[:500] - shift, k)})
-            yield pd.DataFrame(rows)
-
-    kind = "qid long, k int, nodes_cover_only long, nodes_window_only long, points_cover_only long, points_window_only long"
-    each = s.select("qid", "qx", "qy").repartition(4).mapInPandas(run, kind)
-    return each.groupBy("k").agg(*[F.avg(c).alias(c) for c in ("nodes_cover_only", "nodes_window_only", "points_cover_only", "points_window_only")])
+            rows = [{"qid": q.qid, "k": k, **C.filter_power(ft, ut, (q.qx, q.qy), k)} for q in pdf.itertuples() for k in ks]
+            yield pd.DataFrame(rows, columns=["qid", "k", *C.POWER])
+
+    each = s.select("qid", "qx", "qy").repartition(4).mapInPandas(run, "qid long, k int, " + ", ".join(f"{c} long" for c in C.POWER))
+    return each.groupBy("k").agg(*[F.avg(c).alias(c) for c in C.POWER])
 
 
 def e03_ablation(spark, sf_dir):

@@ -2,10 +2,13 @@
 
 from __future__ import annotations
 
+import numpy as np
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
-from revnear.geom.kernels import covered_k_times, pruners, window_trims
+from revnear.geom.kernels import covered_k_times
+from revnear.replay.run import HalfPlanes
+from revnear.replay.tree import PageTree, Trace, best_first, descend
 
 #: Candidates expected on uniform data, over k |U| / |F|: least and most.
 EXPECTED = {"sextant": (6.0, 6.0), "window_trim": (1.0, 6.0), "disjoint_cover": (1.0, 3.1), "hull_fence": (1.0, 6.0), "exact_zone": (1.0, 1.0), "arc_wedge": (1.0, 3.1)}
@@ -65,16 +68,34 @@ def rank_methods(costs: DataFrame, band: float = 0.05) -> DataFrame:
     return long.withColumn("rank", F.dense_rank().over(Window.partitionBy("criterion", "k").orderBy(step)))
 
 
-def filter_power(g, boxes, points, k: int) -> dict[str, int]:
-    """Entries that one half-plane test filters and the other does not, on the same members."""
-    both = [(covered_k_times(b, g, k), window_trims(b, g, k)) for b in boxes]
-    from revnear.replay.run import HalfPlanes
+POWER = ("nodes_cover_only", "nodes_window_only", "points_cover_only", "points_window_only")
 
-    s = HalfPlanes(k, [-(1 << 26)] * 2 + [1 << 26] * 2, cover=False, keep_all=True)
-    for row in g:
-        s.add(row)
-    dots = [(pruners(p, g) >= k, s.out_point(p)) for p in points]
-    return {
-        "nodes_cover_only": sum(a and not b for a, b in both), "nodes_window_only": sum(b and not a for a, b in both),
-        "points_cover_only": sum(a and not b for a, b in dots), "points_window_only": sum(b and not a for a, b in dots),
-    }
+
+def filter_power(facilities: PageTree, users: PageTree, site, k: int) -> dict[str, int]:
+    """Entries that one half-plane test filters and the other does not. window_trim runs over both trees and decides what
+    is opened and what joins the members; at each entry that it meets, both tests see the same members."""
+    count = dict.fromkeys(POWER, 0)
+    s = HalfPlanes(k, [-(1 << 26)] * 2 + [1 << 26] * 2, cover=False, keep_all=False)
+
+    def tally(kind, by_cover, by_window):
+        count[f"{kind}_cover_only"] += int((by_cover & ~by_window).sum())
+        count[f"{kind}_window_only"] += int((by_window & ~by_cover).sum())
+
+    def out_box(box):
+        by_window = bool(s.out_box(box))
+        tally("nodes", np.array([covered_k_times(box, s.g, k)], bool), np.array([by_window]))
+        return by_window
+
+    def both(p):
+        by_window = s.window_points(p)
+        tally("points", (2 * (p @ s.g.T) > (s.g * s.g).sum(1)[None, :]).sum(1) >= k, by_window)
+
+    def on_point(_, g):
+        both(g[None, :])
+        if g.any():
+            s.add(g)
+
+    best_first(facilities, site, out_box, on_point, Trace(), "filter", "F")
+    found = descend(users, site, out_box, Trace(), "filter", "U")
+    both(users.xy[found] - np.array(site, np.int64))
+    return count

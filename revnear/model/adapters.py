@@ -66,7 +66,7 @@ def point_sql(name: str, f: dict) -> str:
 #: fixture -> (facilities, users, sites): a set's name, or (set, condition).
 FIXTURES = {
     **{s: ((s, "id % 2 = 0"), (s, "id % 2 = 1"), None) for s in ("orders", "embedding", "events", "part", "documents", "pages", "talks")},
-    "lineitem": (("orders", "id % 5 = 0"), ("lineitem", f"(x / 4 + y / 20000) % 5 = 0"), None),
+    "lineitem": (("orders", "TRUE"), ("lineitem", "TRUE"), None),
     "market": (("supplier", "TRUE"), ("customer", "TRUE"), None),
     "ticket": (("seller", "TRUE"), ("buyer", "TRUE"), None),
     "foreign": (("documents", "id % 2 = 0"), ("documents", "id % 2 = 1"), ("bench", "TRUE")),

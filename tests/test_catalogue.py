@@ -1,5 +1,8 @@
 """Registered queries against their SQL on the smallest tables, and the experiments' trends."""
 
+import os
+import subprocess
+import sys
 from pathlib import Path
 
 import duckdb
@@ -46,3 +49,18 @@ def test_trends(spark):
     assert ratio["exact_zone"] <= ratio["disjoint_cover"] <= ratio["arc_wedge"] <= ratio["sextant"]
     curve = {(r["method"], r["frames"]): r["misses"] for r in X.e05_buffer(spark, DIR).collect()}
     assert curve["sextant", 1] >= curve["sextant", 100] == curve["sextant", 1000]
+
+
+def test_workers_need_nothing_but_the_driver_path(tmp_path):
+    """Queries run from any folder, without PYTHONPATH: no function imports the package late, on a worker."""
+    code = """
+import sys; sys.path.insert(0, sys.argv[1])
+import __spark_entry__
+from pyspark.sql import SparkSession
+s = SparkSession.builder.master("local[2]").config("spark.ui.enabled", "false").config("spark.sql.shuffle.partitions", "2").getOrCreate()
+for name in ("bi_hull_fence_events", "e02_filter_power", "replay_exact_zone_events"):
+    assert __spark_entry__.queries()[name](s, sys.argv[2]).count() > 0
+"""
+    root = Path(__file__).resolve().parents[1]
+    env = {k: v for k, v in os.environ.items() if k != "PYTHONPATH"}
+    subprocess.run([sys.executable, "-c", code, str(root), DIR], cwd=tmp_path, env=env, check=True, timeout=300)
