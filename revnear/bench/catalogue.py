@@ -11,10 +11,12 @@ from revnear.index.pack import build_index
 from revnear.methods.api import WAVE, reverse_nearest
 from revnear.model.adapters import DUCKDB, FIXTURES, fixture, parts_sql, points, point_sql
 from revnear.ops import influence as I
-from revnear.plans.shared import materialise
+from revnear.plans.shared import load, materialise
 from revnear.replay.run import METHODS
-from revnear.streaming.windows import capture, run_once, windowed
+from revnear.ops.temporal import asof_join, interval_join
+from revnear.streaming.windows import capture, run_once, sessions, windowed
 from revnear.wave import engine as W
+from revnear.wave import paged as PG
 
 QUERIES: dict = {}
 ORACLE_SQL: dict[str, str] = {}
@@ -69,6 +71,21 @@ for table in ("orders", "documents"):
         add_answers(f"mono_{m}_{table}", table, 10, m, "mono")
 
 
+for table in ("orders", "embedding", "lineitem", "part"):
+    add_answers(f"paged_arc_wedge_{table}", table, 10, "arc_wedge", engine="paged")
+add_answers("paged_mono_documents", "documents", 10, "arc_wedge", "mono", "paged")
+add_answers("paged_few_facilities_market", "market", 1000, "arc_wedge", engine="paged")
+
+
+def page_share(spark, sf_dir):
+    """Leaves of users that the bounds of each site let through."""
+    u, f, s = fixture(spark, sf_dir, "orders")
+    return PG.page_share(build_index(u), build_index(f), W.checked(s), 10)
+
+
+add("paged_share_orders", page_share)
+
+
 def over_answers(key, run, tail, name="orders", k=10):
     """A query over the answers of arc_wedge."""
 
@@ -234,4 +251,122 @@ def sql_functions(spark, sf_dir):
 M = parts_sql("market", DUCKDB)
 add("sql_prunes_market", sql_functions, f"WITH users AS ({M['users']}), sites AS ({M['sites']}) SELECT s.qid, u.id AS uid, count(*) FILTER ((u.x-o.qx)*(u.x-o.qx)+(u.y-o.qy)*(u.y-o.qy) < (u.x-s.qx)*(u.x-s.qx)+(u.y-s.qy)*(u.y-s.qy)) AS closer FROM users u, sites s, sites o WHERE s.qid <> o.qid GROUP BY s.qid, u.id")
 
+# Reports over answers by place and segment, per-k answers, set operations.
+REGIONS = "FROM answers JOIN customer ON uid = c_custkey JOIN nation ON c_nationkey = n_nationkey JOIN region ON n_regionkey = r_regionkey"
+
+
+def market_report(group):
+    """Answers of the market fixture with the customer's nation, region and segment, grouped by group(rows)."""
+
+    def query(spark, sf_dir):
+        u, f, s = fixture(spark, sf_dir, "market")
+        found = reverse_nearest(u, f, s, 10, "arc_wedge").select("qid", F.col("uid").alias("c_custkey"))
+        n = F.broadcast(load(spark, sf_dir, "nation", "n_nationkey", "n_name", "n_regionkey"))
+        r = F.broadcast(load(spark, sf_dir, "region", "r_regionkey", "r_name"))
+        c = load(spark, sf_dir, "customer", "c_custkey", "c_nationkey", "c_mktsegment")
+        rows = found.join(c, "c_custkey").join(n, F.col("c_nationkey") == F.col("n_nationkey")).join(r, F.col("n_regionkey") == F.col("r_regionkey"))
+        return group(rows).agg(F.count("*").alias("n"))
+
+    return query
+
+
+add("influence_rollup_region", market_report(lambda r: r.rollup("r_name", "n_name")), answers_sql("market", 10) + f"SELECT r_name, n_name, count(*) AS n {REGIONS} GROUP BY ROLLUP (r_name, n_name)")
+add("influence_cube_segment", market_report(lambda r: r.cube("qid", "c_mktsegment")), answers_sql("market", 10) + f"SELECT qid, c_mktsegment, count(*) AS n {REGIONS} GROUP BY CUBE (qid, c_mktsegment)")
+for m in ("arc_wedge", "sextant", "exact_zone"):
+    add_answers(f"few_facilities_market_{m}", "market", 1000, m)
+
+
+def k_steps_sql() -> str:
+    """CTE steps: answers of each site for every k to 10, from the sorted distances of each user."""
+    p = parts_sql("orders", DUCKDB)
+    return f"""WITH facilities AS ({p['facilities']}), users AS ({p['users']}), sites AS ({p['sites']}),
+reach AS (SELECT u.id, any_value(u.x) AS x, any_value(u.y) AS y, list_sort(min((u.x - f.x) * (u.x - f.x) + (u.y - f.y) * (u.y - f.y), 10)) AS near FROM users u, facilities f GROUP BY u.id),
+pairs AS (SELECT qid, near, (x - qx) * (x - qx) + (y - qy) * (y - qy) AS d2 FROM reach, sites),
+steps AS (SELECT qid, k, count(*) AS n FROM pairs, range(1, 11) t(k) WHERE near[k] IS NULL OR d2 <= near[k] GROUP BY qid, k)
+"""
+
+
+add_k = Window.partitionBy("qid").orderBy("k")
+over_answers("k_curve_steps", lambda a, u, f, s: I.k_curve(a, 10).select("qid", "k", "n", (F.col("n") - F.lag("n").over(add_k)).alias("more"), F.sum("n").over(add_k).alias("running")), None)
+ORACLE_SQL["k_curve_steps"] = k_steps_sql() + "SELECT qid, k, n, n - lag(n) OVER w AS more, (sum(n) OVER w)::BIGINT AS running FROM steps WINDOW w AS (PARTITION BY qid ORDER BY k)"
+
+
+def compared(how):
+    """Answers of two methods put together by a set operation or an outer join."""
+
+    def query(spark, sf_dir):
+        u, f, s = fixture(spark, sf_dir, "orders")
+        a, b = (reverse_nearest(u, f, s, 10, m).select("qid", "uid", "d2") for m in ("arc_wedge", "sextant"))
+        return how(a, b)
+
+    return query
+
+
+both = answers_sql("orders", 10)
+add("setop_intersect", compared(lambda a, b: a.intersectAll(b)), both + "SELECT qid, uid, d2 FROM answers")
+add("setop_union", compared(lambda a, b: a.unionByName(b).distinct()), both + "SELECT qid, uid, d2 FROM answers")
+add("setop_except", compared(lambda a, b: a.exceptAll(b)), both + "SELECT qid, uid, d2 FROM answers WHERE FALSE")
+add("methods_full_outer", compared(lambda a, b: a.withColumn("a", F.lit(1)).join(b.withColumn("b", F.lit(1)), ["qid", "uid", "d2"], "full").groupBy("qid").agg(F.count("a").alias("first"), F.count("b").alias("second"), F.count_if(F.expr("a = b")).alias("shared"))), both + "SELECT qid, count(*) AS first, count(*) AS second, count(*) AS shared FROM answers GROUP BY qid")
+
+
+def map_sector_radius(spark, sf_dir):
+    u, f, s = fixture(spark, sf_dir, "orders")
+    m = W.sextant_bounds(f, W.checked(s), 10).groupBy("qid").agg(F.map_from_entries(F.collect_list(F.struct("sector", "r2"))).alias("m"))
+    radii = F.map_values("m")
+    return m.select("qid", F.size("m").alias("sectors"), F.array_min(radii).alias("least"), F.array_max(radii).alias("most"))
+
+
+add("map_sector_radius", map_sector_radius, SECTORS + "SELECT qid, count(*)::INTEGER AS sectors, min(r2) AS least, max(r2) AS most FROM bounds GROUP BY qid")
+
+
+def json_k_per_event(spark, sf_dir):
+    """Sites with a k of their own, taken from the event's JSON: one run for the largest gives all."""
+    u, f, s = fixture(spark, sf_dir, "events")
+    own = load(spark, sf_dir, "events", "event_id", "props").select(F.col("event_id").alias("qid"), (1 + F.pmod(F.coalesce(F.get_json_object("props", "$.k").cast("int"), F.lit(0)), F.lit(10))).alias("k"))
+    own = own.join(F.broadcast(s.select("qid")), "qid")
+    found = reverse_nearest(u, f, s, 10, "arc_wedge").join(F.broadcast(own), "qid")
+    return found.where("closer < k").groupBy("qid", "k").agg(F.count("*").alias("n"))
+
+
+add("json_k_per_event", json_k_per_event)
+V = parts_sql("events", DUCKDB)
+ORACLE_SQL["json_k_per_event"] = f"""WITH facilities AS ({V['facilities']}), users AS ({V['users']}), sites AS ({V['sites']}),
+reach AS (SELECT u.id, any_value(u.x) AS x, any_value(u.y) AS y, list_sort(min((u.x - f.x) * (u.x - f.x) + (u.y - f.y) * (u.y - f.y), 10)) AS near FROM users u, facilities f GROUP BY u.id),
+own AS (SELECT qid, qx, qy, (1 + coalesce(CAST(json_extract_string(props, '$.k') AS INTEGER), 0) % 10)::INTEGER AS k FROM sites JOIN events ON event_id = qid)
+SELECT qid, k, count(*) AS n FROM reach, own WHERE near[k] IS NULL OR (x - qx) * (x - qx) + (y - qy) * (y - qy) <= near[k] GROUP BY qid, k"""
+
+
+def event_sides(spark, sf_dir):
+    e = load(spark, sf_dir, "events", "event_id", "ts", "user_id", "event_type")
+    bought = e.where("event_type = 'purchase'")
+    return e.where("event_type <> 'purchase'").select("event_id", "ts", "user_id"), bought.select("user_id", "ts", F.col("event_id").alias("bought"))
+
+
+def asof_version(spark, sf_dir):
+    seen, bought = event_sides(spark, sf_dir)
+    return asof_join(seen, bought, "user_id", "ts", "bought").select("event_id", "user_id", "bought")
+
+
+def interval_events(spark, sf_dir):
+    seen, bought = event_sides(spark, sf_dir)
+    return interval_join(bought, seen, "user_id", "ts", 7200).groupBy(F.col("l.bought").alias("bought")).agg(F.count("*").alias("n"))
+
+
+add("asof_site_version", asof_version, "SELECT e.event_id, e.user_id, (SELECT arg_max(p.event_id, (p.ts, p.event_id)) FROM events p WHERE p.event_type = 'purchase' AND p.user_id = e.user_id AND p.ts <= e.ts) AS bought FROM events e WHERE e.event_type <> 'purchase'")
+add("interval_events", interval_events, "SELECT p.event_id AS bought, count(*) AS n FROM events p JOIN events e ON p.user_id = e.user_id AND p.event_type = 'purchase' AND e.event_type <> 'purchase' AND epoch_us(p.ts) - epoch_us(e.ts) BETWEEN 0 AND 7200000000 GROUP BY p.event_id")
+
+
+def stream_session(spark, sf_dir):
+    out = run_once(sessions(captured_events(spark, sf_dir, True), "2 hours"), spark)
+    return out.select(F.unix_timestamp("start").alias("start"), "qid", "n", "w_sum")
+
+
+add("stream_session", stream_session, STREAM.replace("epoch_us(ts) // 1000000 AS t", "epoch_us(ts) AS t") + """, cut AS (SELECT qid, t, t - lag(t) OVER (PARTITION BY qid ORDER BY t) > 7200000000 AS fresh FROM c),
+numbered AS (SELECT qid, t, sum(CASE WHEN coalesce(fresh, TRUE) THEN 1 ELSE 0 END) OVER (PARTITION BY qid ORDER BY t) AS session FROM cut)
+SELECT (min(t) // 1000000)::BIGINT AS start, qid, count(*) AS n, count(*)::BIGINT AS w_sum FROM numbered GROUP BY qid, session""")
+
+for name in ("orders", "embedding", "part", "documents", "lineitem", "customer", "supplier", "pages", "talks"):
+    add(f"histogram2d_{name}", lambda spark, sf_dir, name=name: EXPERIMENTS["e04_distribution"](spark, sf_dir, name), HIST.replace(point_sql("events", DUCKDB), point_sql(name, DUCKDB)))
+
+
 __all__ = ["FIXTURES", "ORACLE_SQL", "QUERIES"]

@@ -5,8 +5,10 @@ from __future__ import annotations
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+from revnear.index.pack import build_index
 from revnear.replay.spark import replay_answers
 from revnear.wave import engine as W
+from revnear.wave.paged import by_pages
 
 WAVE = {
     "brute": W.by_scan,
@@ -23,7 +25,8 @@ def reverse_nearest(users: DataFrame, facilities: DataFrame, sites: DataFrame, k
     """qid, uid, d2, closer, method: the users that have the site among their k closest facilities.
 
     One-set queries (chroma 'mono') take the facilities for users: each prunes itself unless it stands on the site, so
-    they are two-set queries for k + 1 without the site's own row. Null coordinates take no part.
+    they are two-set queries for k + 1 without the site's own row. Null coordinates take no part. Engine 'paged' packs both
+    sets first; to use written indexes again, call revnear.wave.paged.by_pages.
     """
     known = lambda df: df.where("id IS NOT NULL AND x IS NOT NULL AND y IS NOT NULL").select("id", "x", "y")
     facilities = known(facilities)
@@ -32,6 +35,11 @@ def reverse_nearest(users: DataFrame, facilities: DataFrame, sites: DataFrame, k
     sites = W.checked(sites)
     if engine == "replay":
         out = replay_answers(users, facilities, sites, depth, method)
+    elif engine == "paged":
+        if method != "arc_wedge":
+            raise ValueError("the paged engine runs arc_wedge")
+        own = build_index(facilities)
+        out = by_pages(own if chroma == "mono" else build_index(users), own, sites, depth)
     else:
         out = WAVE[method](users, facilities, sites, depth)
     out = out.where(F.col("closer") < depth)

@@ -23,6 +23,13 @@ def windowed(captured: DataFrame, size: str, slide: str | None = None) -> DataFr
     return out.groupBy(w.alias("w"), "qid").agg(F.count("*").alias("n"), F.sum("weight").alias("w_sum")).select(F.col("w.start").alias("start"), "qid", "n", "w_sum")
 
 
+def sessions(captured: DataFrame, gap: str) -> DataFrame:
+    """Bursts of captures of each site: a session ends where nothing comes for the gap."""
+    out = captured.withWatermark("ts", "1 hour") if captured.isStreaming else captured
+    out = out.groupBy(F.session_window("ts", gap).alias("w"), "qid").agg(F.count("*").alias("n"), F.sum("weight").alias("w_sum"))
+    return out.select(F.col("w.start").alias("start"), "qid", "n", "w_sum")
+
+
 def run_once(stream: DataFrame, spark: SparkSession) -> DataFrame:
     """Run a stream over what there is, in complete mode, into a table."""
     name = f"s{uuid.uuid4().hex}"

@@ -91,9 +91,13 @@ def significant(near: DataFrame, bounds: DataFrame, t: int = 12) -> DataFrame:
 
 def within_bounds(users: DataFrame, bounds: DataFrame, t: int, squared: bool = False) -> DataFrame:
     """Users inside the bound of their sector: qid, uid, px, py, d2, sector."""
+    pair = users.select(F.col("id").alias("uid"), "x", "y").join(F.broadcast(bounds.withColumn("far", F.array_max("bounds"))))
+    return inside(pair, t, squared)
+
+
+def inside(pair: DataFrame, t: int, squared: bool = False) -> DataFrame:
+    """The same for pairs of user and site that are already made."""
     px, py = F.col("x") - F.col("qx"), F.col("y") - F.col("qy")
-    far = F.array_max("bounds")
-    pair = users.select(F.col("id").alias("uid"), "x", "y").join(F.broadcast(bounds.withColumn("far", far)))
     pair = pair.select("qid", "uid", px.alias("px"), py.alias("py"), (px * px + py * py).alias("d2"), "bounds", "far")
     r2 = (lambda c: c) if squared else (lambda c: c * c * SLACK)
     pair = pair.where(F.col("d2") <= r2(F.col("far"))).withColumn("sector", G.sector_t(F.col("px"), F.col("py"), t))
@@ -109,8 +113,13 @@ def by_arcs(users, facilities, sites, k, t=12) -> DataFrame:
     """Wedges and arcs: candidates within the bounds, verified against the significant list of their sector."""
     bounds, near = arc_bounds(facilities, sites, k, t)
     bounds = materialise(bounds, "bounds")
+    return by_lists(within_bounds(users, bounds, t), near, bounds, t)
+
+
+def by_lists(seen: DataFrame, near: DataFrame, bounds: DataFrame, t: int = 12) -> DataFrame:
+    """Candidates with the count of closer facilities from the significant list of their sector."""
     lists = significant(near, bounds, t).groupBy("qid", "sector").agg(F.array_sort(F.collect_list(F.struct("low", "gx", "gy", "n2"))).alias("list"))
-    seen = within_bounds(users, bounds, t).join(F.broadcast(materialise(lists, "lists")), ["qid", "sector"], "left")
+    seen = seen.join(F.broadcast(materialise(lists, "lists")), ["qid", "sector"], "left")
     reached = F.filter(F.coalesce("list", F.array().cast("array<struct<low:double,gx:bigint,gy:bigint,n2:bigint>>")), lambda m: m["low"] <= F.sqrt("d2") * SLACK)
     return seen.withColumn("closer", closer_in(reached)).select("qid", "uid", "d2", "closer")
 
