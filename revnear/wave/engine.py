@@ -199,10 +199,11 @@ def range_verify(candidates: DataFrame, facilities: DataFrame) -> DataFrame:
     side = F.array(F.lit(-1), F.lit(0), F.lit(1))
     discs = c.withColumn("dx", F.explode(side)).withColumn("dy", F.explode(side))
     discs = discs.select("qid", "uid", "ux", "uy", "d2", "level", (cell(F.col("ux"), F.col("level")) + F.col("dx")).alias("cx"), (cell(F.col("uy"), F.col("level")) + F.col("dy")).alias("cy"))
-    f = facilities.select(F.col("x").alias("fx"), F.col("y").alias("fy"), F.explode(F.array(*map(F.lit, levels))).alias("level"))
-    f = f.select("fx", "fy", "level", cell(F.col("fx"), F.col("level")).alias("cx"), cell(F.col("fy"), F.col("level")).alias("cy"))
+    places = facilities.groupBy(F.col("x").alias("fx"), F.col("y").alias("fy")).agg(F.count("*").alias("n"))  # a crowded place is one row
+    f = places.select("fx", "fy", "n", F.explode(F.array(*map(F.lit, levels))).alias("level"))
+    f = f.select("fx", "fy", "n", "level", cell(F.col("fx"), F.col("level")).alias("cx"), cell(F.col("fy"), F.col("level")).alias("cy"))
     hit = discs.join(f, ["level", "cx", "cy"]).where(G.d2(F.col("ux"), F.col("uy"), F.col("fx"), F.col("fy")) < F.col("d2"))
-    n = hit.groupBy("qid", "uid").agg(F.count("*").alias("closer"))
+    n = hit.groupBy("qid", "uid").agg(F.sum("n").alias("closer"))
     return candidates.join(n, ["qid", "uid"], "left").withColumn("closer", F.coalesce("closer", F.lit(0)))
 
 
@@ -243,6 +244,8 @@ def kth_distance(users: DataFrame, facilities: DataFrame, k: int) -> DataFrame:
         return users.select("id", F.lit(None).cast("long").alias("kd2"))
     span = max(box[2] - box[1], box[4] - box[3], 1)
     size = max(1, 1 << math.ceil(math.log2(max(1.0, math.sqrt((box[2] - box[1] + 1) * (box[4] - box[3] + 1) * k / box[0])))))
+    places = facilities.groupBy("x", "y").agg(F.count("*").alias("n"))  # of a place's facilities, k at most can matter
+    facilities = materialise(places.select("x", "y", F.explode(F.sequence(F.lit(1), F.least("n", F.lit(k))))).drop("col"), "places")
     left, done = users.select("id", "x", "y").distinct(), None
     far = users.agg(F.min("x"), F.max("x"), F.min("y"), F.max("y")).first()
     if far[0] is None:
