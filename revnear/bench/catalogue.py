@@ -286,8 +286,12 @@ steps AS (SELECT qid, k, count(*) AS n FROM pairs, range(1, 11) t(k) WHERE near[
 """
 
 
-add_k = Window.partitionBy("qid").orderBy("k")
-over_answers("k_curve_steps", lambda a, u, f, s: I.k_curve(a, 10).select("qid", "k", "n", (F.col("n") - F.lag("n").over(add_k)).alias("more"), F.sum("n").over(add_k).alias("running")), None)
+def k_steps(a, u, f, s):
+    w = Window.partitionBy("qid").orderBy("k")
+    return I.k_curve(a, 10).select("qid", "k", "n", (F.col("n") - F.lag("n").over(w)).alias("more"), F.sum("n").over(w).alias("running"))
+
+
+over_answers("k_curve_steps", k_steps, None)
 ORACLE_SQL["k_curve_steps"] = k_steps_sql() + "SELECT qid, k, n, n - lag(n) OVER w AS more, (sum(n) OVER w)::BIGINT AS running FROM steps WINDOW w AS (PARTITION BY qid ORDER BY k)"
 
 
