@@ -66,9 +66,10 @@ class CoverTree:
             self.levels.append((np.array(centres, np.int64), np.array(parents, np.int64)))
             owners.append(node)
             radius /= 2
-        if len(self.levels[-1][0]) < n:  # the last level: each point by itself
-            self.levels.append((np.arange(n), node))
-            owners.append(np.arange(n))
+        if len(self.levels[-1][0]) < n:  # the last level: each point by itself, numbered in the order of its parents
+            order = np.argsort(node, kind="stable")
+            self.levels.append((order, node[order]))
+            owners.append(np.argsort(order))
         self.radii = []
         for (centres, _), own in zip(self.levels, owners):
             far = np.sqrt(np.maximum(0, ((x - x[centres[own]]) ** 2).sum(1))) if n else np.zeros(0)
@@ -96,7 +97,10 @@ def cover(x: np.ndarray, todo: np.ndarray, radius: float):
 
 
 def dual_traversal(a: CoverTree, b: CoverTree, distance: float, same: bool) -> tuple[np.ndarray, np.ndarray]:
-    """Candidate point pairs (indices into a and b) that no bound excludes; with `same`, i < j only."""
+    """Candidate point pairs (indices into a and b) that no bound excludes; with `same`, i < j only.
+
+    With `same`, a level keeps i <= j; that loses nothing, as each level numbers its nodes in the order of their parents.
+    """
     if not len(a.x) or not len(b.x):
         return np.zeros(0, np.int64), np.zeros(0, np.int64)
     depth = max(len(a.levels), len(b.levels))

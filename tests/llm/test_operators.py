@@ -228,6 +228,19 @@ def test_cover_tree_pairs_are_exact():
             assert set(zip(i.tolist(), j.tolist())) == set(zip(a.tolist(), b.tolist()))
 
 
+def test_cover_tree_keeps_links_between_interleaved_clusters():
+    turn = lambda a: [np.cos(a), np.sin(a)]
+    cases = [np.array([turn(0.0), turn(0.2), turn(0.001)])]
+    rng = np.random.default_rng(8)
+    for n in (40, 300):
+        centres = covertree.unit(rng.normal(size=(3, 16)) * 0.1 + rng.normal(size=16))
+        cases.append(covertree.unit(centres[np.arange(n) % 3] + 0.003 * rng.normal(size=(n, 16))))
+    for x in cases:
+        i, j = covertree.near_pairs(x, None, 0.93)
+        a, b = np.nonzero(np.triu(x @ x.T >= 0.93, 1))
+        assert len(a) and sorted(zip(i.tolist(), j.tolist())) == list(zip(a.tolist(), b.tolist()))
+
+
 @pytest.mark.parametrize("block", [1024, 16])
 def test_embedding_links_against_all_pairs(spark, block):
     rng = np.random.default_rng(6)
