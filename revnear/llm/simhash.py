@@ -37,11 +37,11 @@ BITS = 64
 BUCKET = 2048
 
 
-def fingerprint(text: str | None, shingle: int = SHINGLE) -> int:
-    """Signed 64-bit fingerprint of a text."""
+def shingle_hashes(text: str | None, shingle: int) -> np.ndarray:
+    """XXH64 values of the text's shingles in their order; fewer words than a shingle are one."""
     words = text.encode("utf-8", "surrogatepass").lower().split() if text else []
     if not words:
-        return 0
+        return np.zeros(0, dtype="<u8")
     if len(words) < shingle:
         hashes = [xxhash.xxh64_intdigest(b" ".join(words), SEED)]
     else:
@@ -50,7 +50,14 @@ def fingerprint(text: str | None, shingle: int = SHINGLE) -> int:
         starts = [0, *ends[: len(words) - shingle].tolist()]
         digest = xxhash.xxh64_intdigest
         hashes = [digest(joined[a:b], SEED) for a, b in zip(starts, (ends[shingle - 1 :] - 1).tolist())]
-    h = np.array(hashes, dtype="<u8")
+    return np.array(hashes, dtype="<u8")
+
+
+def fingerprint(text: str | None, shingle: int = SHINGLE) -> int:
+    """Signed 64-bit fingerprint of a text."""
+    h = shingle_hashes(text, shingle)
+    if not len(h):
+        return 0
     ones = np.zeros(BITS, dtype=np.int64)
     for k in range(0, len(h), 1 << 16):
         bits = np.unpackbits(h[k : k + (1 << 16)].view(np.uint8).reshape(-1, 8), axis=1, bitorder="little")
@@ -148,9 +155,13 @@ def query(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def stage(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """Pipeline stage: the document with the smallest doc_id of each component stays; columns unchanged."""
-    prints = materialise(fingerprints(docs.select("doc_id", "text")).select("doc_id", "_fp"), "prints")
-    kept = near_duplicates(prints).where(F.col("component_id").isNull() | (F.col("doc_id") == F.col("component_id")))
+    """Pipeline stage: the document with the smallest doc_id of each component of near copies stays; columns unchanged.
+
+    Its links are similar sets of five-word shingles (`jaccard`); fingerprints of three words serve the query alone.
+    """
+    from revnear.llm.jaccard import near_copies
+
+    kept = near_copies(docs.select("doc_id", "text")).where(F.col("component_id").isNull() | (F.col("doc_id") == F.col("component_id")))
     kept = kept.select(F.col("doc_id").alias("_kept")).distinct()
     once = F.row_number().over(Window.partitionBy("doc_id").orderBy("doc_id"))
     stay = docs.join(kept.hint("merge"), F.col("doc_id").eqNullSafe(F.col("_kept")), "left_semi")

@@ -8,7 +8,7 @@ import numpy as np
 import pytest
 import xxhash
 
-from revnear.llm import components, covertree, langid, mixing, packing, quality, quoting, seekable, simhash, tokens, topk, toxicity
+from revnear.llm import components, covertree, jaccard, langid, mixing, packing, quality, quoting, seekable, simhash, tokens, topk, toxicity
 from revnear.plans.shared import new_path
 
 DIR = "/root/testdata/sf0.001"
@@ -215,6 +215,35 @@ def test_simhash_odd_rows(spark, odd):
     assert simhash.stage(spark, odd.limit(0), DIR).count() == 0
 
 
+@pytest.mark.parametrize("near", [8, 2])
+def test_near_copies_against_all_pairs(spark, near):
+    rng = np.random.default_rng(9)
+    texts = ["", None, "one two", "One  two", "a b c d e"]
+    for size, copies in ((30, 25), (120, 25), (400, 4), (9, 6)):
+        base = rng.integers(0, 3000, size)
+        for _ in range(copies):
+            own = base.copy()
+            at = rng.choice(size, rng.integers(0, size // 25 + 2), replace=False)
+            own[at] = rng.integers(0, 3000, len(at))
+            texts.append(" ".join(f"w{x}" for x in own))
+    # a common passage in texts that are otherwise different
+    texts += ["the same passage stands in many texts of this set " + " ".join(f"w{x}" for x in rng.integers(0, 3000, 12)) for _ in range(20)]
+    order = rng.permutation(len(texts))
+    texts = [texts[i] for i in order]
+
+    def plain(t):
+        w = (t or "").lower().split()
+        return {tuple(w)} - {()} if len(w) < 5 else {tuple(w[k : k + 5]) for k in range(len(w) - 4)}
+
+    sets = [plain(t) for t in texts]
+    linked = [(i, j) for i, j in itertools.combinations(range(len(sets)), 2) if sets[i] == sets[j] or 5 * len(sets[i] & sets[j]) >= 4 * len(sets[i] | sets[j])]
+    want = plain_components(len(sets), linked)
+    df = spark.createDataFrame([(i, t, "en", "s", 1) for i, t in enumerate(texts)], DOCS)
+    got = {r["doc_id"]: r["component_id"] for r in jaccard.near_copies(df, near).collect()}
+    assert [got[i] for i in range(len(texts))] == want and len(set(want)) < len(texts) - 20
+    assert {r["doc_id"] for r in simhash.stage(spark, df, DIR).collect()} == set(want)
+
+
 def test_cover_tree_pairs_are_exact():
     rng = np.random.default_rng(4)
     for n, noise in ((1, 0.1), (60, 0.02), (150, 0.2)):
