@@ -32,6 +32,8 @@ FROM_ONE = 600
 SNIPPET = 120
 CHUNK = 4_096
 LEVEL = 3
+#: A dictionary this many times shorter than the longest is compared at equal length.
+RARE = 4
 #: Rejected: best output less than this share below the second best.
 NARROW = 0.002
 #: The score is the margin over this, at most 1.
@@ -76,8 +78,7 @@ def purified(found: dict[str, list[bytes]], size: int = DICTIONARY) -> dict[str,
 
     def fill(kept: dict[str, list[bytes]]) -> dict[str, bytes]:
         joined = {lang: b" ".join(x) for lang, x in kept.items()}
-        least = min((len(x) for x in joined.values() if len(x) >= 8), default=0)
-        return {lang: raw[: min(size, least)] for lang, raw in joined.items() if len(raw) >= 8}
+        return {lang: raw[:size] for lang, raw in joined.items() if len(raw) >= 8}
 
     halves = [{lang: x[k::2] for lang, x in found.items()} for k in (0, 1)]
     tests = [classifier(fill(h)) for h in halves]
@@ -86,19 +87,46 @@ def purified(found: dict[str, list[bytes]], size: int = DICTIONARY) -> dict[str,
         for lang, x in halves[k].items():
             names, _ = tests[1 - k]([p.decode("utf-8", "ignore") for p in x])
             kept[lang] += [p for p, name in zip(x, names) if name == lang]
-    return fill({lang: kept[lang] or found[lang] for lang in found})
+    # too little text to be judged by is no proof against itself
+    return fill({lang: kept[lang] if 2 * len(kept[lang]) >= len(found[lang]) else found[lang] for lang in found})
+
+
+def packer(raw: bytes):
+    d = zstandard.ZstdCompressionDict(raw, dict_type=zstandard.DICT_TYPE_RAWCONTENT)
+    d.precompute_compress(level=LEVEL)
+    return zstandard.ZstdCompressor(dict_data=d, write_content_size=False, write_checksum=False, write_dict_id=False).compress
+
+
+def packed(raw: bytes, compress) -> int:
+    return sum(len(compress(raw[k : k + CHUNK])) for k in range(0, len(raw), CHUNK))
 
 
 def classifier(content: dict[str, bytes]):
-    """texts -> (languages, margins)."""
+    """texts -> (languages, margins).
+
+    A language with less than 1 / RARE of the longest dictionary competes by itself: against the others' dictionaries
+    cut to its length, and it wins only by more than it undercuts any piece of their own text.
+    """
+    longest = max(map(len, content.values()), default=0)
+    rare = [lang for lang, raw in content.items() if RARE * len(raw) < longest]
+    names = [lang for lang in content if lang not in rare]
+
+    def cut(lang: str) -> list[bytes]:
+        return [raw[: len(content[lang])] for other, raw in content.items() if other != lang]
+
+    def gain(raw: bytes, own, others) -> float:
+        best = min(packed(raw, c) for c in others)
+        return (best - packed(raw, own)) / max(best, 1)
+
+    bars = {}
+    for lang in rare:
+        own, others, start = packer(content[lang]), [packer(x) for x in cut(lang)], len(content[lang])
+        pieces = [content[x][k : k + SNIPPET] for x in names for k in range(start, len(content[x]), SNIPPET)]
+        bars[lang] = max([NARROW, *(gain(p, own, others) for p in pieces)])
 
     def classify(texts) -> tuple[list[str], list[float]]:
-        packers = []
-        for lang, raw in content.items():
-            d = zstandard.ZstdCompressionDict(raw, dict_type=zstandard.DICT_TYPE_RAWCONTENT)
-            d.precompute_compress(level=LEVEL)
-            p = zstandard.ZstdCompressor(dict_data=d, write_content_size=False, write_checksum=False, write_dict_id=False)
-            packers.append((lang, p.compress))
+        packers = [packer(content[lang]) for lang in names]
+        small = [(lang, packer(content[lang]), [packer(x) for x in cut(lang)]) for lang in rare]
         langs, margins = [], []
         for t in texts:
             raw = normalised(t) if isinstance(t, str) else b""
@@ -106,14 +134,15 @@ def classifier(content: dict[str, bytes]):
                 langs.append(UNKNOWN)
                 margins.append(0.0)
                 continue
-            sizes = [0] * len(packers)
-            for k in range(0, len(raw), CHUNK):
-                chunk = raw[k : k + CHUNK]
-                for i, (_, compress) in enumerate(packers):
-                    sizes[i] += len(compress(chunk))
+            won = max(((g, lang) for lang, own, others in small if (g := gain(raw, own, others)) > bars[lang]), default=None)
+            if won:
+                langs.append(won[1])
+                margins.append(won[0])
+                continue
+            sizes = [packed(raw, compress) for compress in packers]
             best = min(range(len(sizes)), key=sizes.__getitem__)
             second = min((s for i, s in enumerate(sizes) if i != best), default=2 * sizes[best])
-            langs.append(packers[best][0])
+            langs.append(names[best])
             margins.append((second - sizes[best]) / max(second, 1))
         return langs, margins
 

@@ -325,6 +325,23 @@ def test_language_held_out_accuracy(spark):
     assert np.mean([r["rejected"] for r in rows]) < 0.03
 
 
+def test_a_rare_language_does_not_shorten_the_others():
+    table = duckdb.sql("SELECT lang, text FROM '/root/testdata/sf0.01/documents.parquet' WHERE lang IS NOT NULL ORDER BY doc_id").fetchall()
+    found, tests = {}, []
+    for k, (lang, text) in enumerate(table):
+        if k % 4 == 2:
+            tests.append((lang, text))
+        else:
+            found.setdefault(lang, []).extend(langid.snippets(text[:600]))
+    rare = "zq kwelo vandri umbatu noshiriki palendo"
+    for pieces in ([rare], [rare + f" hakuto{k} mirembe{k} sundali kwendo" for k in range(12)]):
+        content = langid.purified({**found, "xx": [p.encode() for p in pieces]})
+        assert all(len(content[lang]) > 20_000 for lang in found) and "xx" in content
+        names, _ = langid.classifier(content)([t for _, t in tests])
+        assert np.mean([n == lang for n, (lang, _) in zip(names, tests)]) > 0.95
+    assert langid.classifier(content)([" ".join(pieces[3:5])])[0] == ["xx"]
+
+
 def test_language_odd_rows(spark, odd):
     content = langid.learned(odd)
     got = langid.predict(odd, content).select("doc_id", "_lang.*").collect()
