@@ -35,6 +35,8 @@ from revnear.plans.shared import load, materialise
 LENGTH = 4
 DECAY = 0.6
 SPAN = 7
+#: Letters of an insult at least: with start and end, two give a subsequence of LENGTH.
+SHORTEST = 2
 CODES = 32
 #: Codes of the start and the end of a word.
 START, END = chr(96 + 29), chr(96 + 30)
@@ -163,7 +165,7 @@ def insults(counts: pd.DataFrame, vocabulary: int, toxic: int, clean: int) -> li
     need = max(3.0, math.log(max(2, vocabulary) / 0.05) / max(1e-9, -math.log(max(share, 1e-9))))
     odds = counts["n_toxic"] / (counts["n_clean"] + 0.1) * clean / max(1, toxic)
     for least in (need, 3.0, 2.0):
-        found = counts[(counts["n_toxic"] >= least) & (odds >= 20) & (counts["word"].str.len() > LENGTH)]
+        found = counts[(counts["n_toxic"] >= least) & (odds >= 20) & (counts["word"].str.len() >= SHORTEST)]
         if len(found) >= 8:
             break
     return found.sort_values(["n_toxic", "word"], ascending=[False, True])["word"].tolist()

@@ -422,6 +422,19 @@ def test_toxicity_tolerates_inserted_letters(spark):
     assert toxicity.learn(docs.limit(0), spark.createDataFrame([], "doc_id long, toxic int")) is None
 
 
+def test_toxicity_learns_short_insults(spark):
+    rng = np.random.default_rng(5)
+    syllables = ["ka", "lo", "mi", "ter", "nu", "sab", "ol", "en", "ri", "du"]
+    short = ["scum", "twit", "oaf", "jerk", "prat", "goof", "wimp", "git"]
+    word = lambda: "".join(rng.choice(syllables, rng.integers(2, 5)))
+    rows = [(i, " ".join([*(word() for _ in range(30)), *([short[i // 5 % 8]] if i % 5 == 0 else [])])) for i in range(600)]
+    docs = spark.createDataFrame(rows, "doc_id long, text string")
+    model = toxicity.learn(docs, spark.createDataFrame([(i, int(i % 5 == 0)) for i in range(600)], "doc_id long, toxic int"))
+    got = {r["doc_id"]: r["predicted"] for r in toxicity.score_documents(docs, model).collect()}
+    held = [i for i in range(600) if zlib.crc32(str(i).encode()) % 4 == 2]
+    assert np.mean([got[i] == (i % 5 == 0) for i in held]) > 0.97
+
+
 def test_quotes_are_linked(spark):
     talk = [
         (1, 0, "user", "Where is the key?\nI lost it."), (1, 1, "assistant", "> where is  the KEY?\nOn the table."), (1, 2, "user", "Thanks"),
