@@ -1,57 +1,81 @@
 """Operator 9: toxicity by a support vector machine on a gapped subsequence kernel with Nyström landmarks.
 
 The kernel of two words counts their common subsequences of LENGTH letters, each weighed by DECAY to the power of the
-span it covers in either word, up to a span of SPAN; inserted or gapped letters lower the value but keep it. Landmarks
-are words of labelled sentences; a word's Nyström features are its kernel values with them, whitened, and a linear SVM
-separates words of insults from words of clean sentences. Since the kernel is an inner product over subsequences, the
-machine folds into one weight for each subsequence (32^4 at most), and a text of any length costs time in proportion.
-A sentence scores as its worst word, a document as its worst sentence; a sigmoid fitted on the labelled documents makes
-that a probability.
-
-Labels belong to documents. Insult words of the labelled sentences are those that stand in toxic documents more often
-than chance allows and hardly ever in clean ones; all words of clean documents' sentences are clean examples. The
-training rows are a bounded sample: about SAMPLE labelled documents by hash of doc_id.
-
-Edge cases: null and empty texts, and texts without letters, score as the sigmoid of the lowest margin; runs of single
+span it covers in either word, up to a span of SPAN; inserted or gapped letters lower the value but keep it. The kernel of
+two phrases is the sum over their pairs of words, divided by the root of both numbers of words. Sentences are cut into
+phrases of PHRASE words at most; these are the machine's examples and its landmarks. A phrase's Nyström features are its
+kernel values with the landmarks, whitened. Since the kernel is an inner product over subsequences, the machine folds into
+one weight for each subsequence (32^4 at most), and a text of any length costs time in proportion.
+
+Labels belong to documents, so which phrases of a toxic document are insults is learned: phrases of clean documents are
+clean; of each toxic document those are positive that a first score (log odds of their subsequences among distinct phrases
+of toxic and of clean documents) puts first, and after each fit those that the machine does. Clean phrases that score high
+join the negatives. A phrase that stands in documents of either label teaches nothing; others weigh by the number of
+different words that they follow, so copies of a document don't make its words insults. No word list is made and no word is
+left out.
+
+A document's score is the sigmoid of a linear function, fitted on the labelled documents, of the margins of its WORST
+highest phrases (a phrase or its worst word alone, whichever is higher) and the logarithm of its number of words: one phrase that looks like an insult means less in a long text.
+
+Two machines are tried (TRIED), and the labelled documents that neither saw choose one and fit the sigmoid.
+
+Bounds: about SAMPLE labelled documents by hash of doc_id; of their phrases FIRST (then MOST) positives a document, HARD
+negatives that score highest and as many by hash, and LANDMARKS landmarks from those.
+
+Edge cases: null and empty texts, and texts without letters, score 0; runs of single
 letters are read as one word; letters are folded to 32 codes (accents dropped, common digit and symbol substitutes
-read as letters inside a word); very long texts and words are read whole; repeated rows are independent; an empty
-table, or one without labels, gives score 0. Null labels are left out, and so is a labelled id without a document.
+read as letters inside a word; three or more of a letter in a row are two); very long texts and words are read whole; repeated rows are independent; an empty
+table, or one without labels, gives score 0. Null labels are left out, and so is a labelled id without a document; of
+several labels of one id the highest counts. Extra columns are carried along; `_toxicity` is a reserved name.
 """
 
 from __future__ import annotations
 
+import hashlib
 import math
 import re
 import unicodedata
 
 import numpy as np
 import pandas as pd
-from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
+from revnear.llm.text import sampled
 from revnear.llm.tokens import worker_store
 from revnear.plans.shared import load, materialise
 
 LENGTH = 4
 DECAY = 0.6
 SPAN = 7
-#: Letters of an insult at least: with start and end, two give a subsequence of LENGTH.
-SHORTEST = 2
 CODES = 32
 #: Codes of the start and the end of a word.
 START, END = chr(96 + 29), chr(96 + 30)
-SAMPLE = 16_000
-INSULTS = 160
-LANDMARKS = 128
-CLEAN_WORDS = 20_000
-HARD_WORDS = 3_000
-MINING_ROUNDS = 2
+PHRASE = 2
+SAMPLE = 5_000
+LANDMARKS = 384
+HARD = 6_000
+FIRST, MOST = 3, 8
+ROUNDS = 3
+#: Counts that the log odds of a subsequence start from, in the proportion of the classes.
+PRIOR = 10
+#: Machines that are tried: weight of the regulariser, and the margin from which on phrases beside a toxic document's best
+#: one stay positive after the first fit. The one that does better on labelled documents that it didn't see is taken.
+TRIED = ((1e-2, 1.0), (1e-3, 0.5))
+#: One labelled document in so many, by hash, only fits the sigmoid and the choice.
+UNSEEN = 6
+#: Weight of an example with inserted letters.
+SPOILED = 0.25
+WORST = 3
+LOWEST, HIGHEST = -3.0, 8.0
 THRESHOLD = 0.3
 CACHE_WORDS = 400_000
 
-#: Substitutes for letters inside a word.
+#: Substitutes for letters inside a word, and what ends a sentence.
 SUBSTITUTES = {"0": "o", "1": "i", "3": "e", "4": "a", "5": "s", "7": "t", "@": "a"}
+ENDS = re.compile("[.!?;:\n。！？]+(?=\\s|$)|\n")
 GAPS = [(a, b, c) for c in range(3, SPAN) for b in range(2, c) for a in range(1, b)]
+RUNS = re.compile(r"(\S)\1{2,}")
 SINGLES = re.compile(r"(?:(?<=\s)|^)(?:\w\s+){2,}\w(?=\s|$)")
 
 
@@ -73,13 +97,18 @@ class Fold(dict):
         return out
 
 
-def folded(text: str | None, table: Fold) -> list[str]:
-    """The distinct words of a text, in folded letters, in a fixed order."""
-    plain = (text or "").lower().translate(table)
-    words = set(plain.split())
-    if sum(len(w) == 1 for w in words) > 2:
-        words.update(re.sub(r"\s+", "", m) for m in SINGLES.findall(plain))
-    return sorted(words)
+def phrases(text, table: Fold) -> tuple[list[str], list[int]]:
+    """The folded words of a text in order, with repeats, and the lengths of the phrases that they make."""
+    words, lengths = [], []
+    for sentence in ENDS.split(text.lower()) if isinstance(text, str) else ():
+        plain = RUNS.sub(r"\1\1", sentence.translate(table))
+        own = plain.split()
+        if sum(len(w) == 1 for w in own) > 2:
+            own += [RUNS.sub(r"\1\1", re.sub(r"\s+", "", m)) for m in SINGLES.findall(plain)]
+        words += own
+        n = len(own)
+        lengths += [PHRASE] * (n // PHRASE) + [n % PHRASE] * (n % PHRASE > 0)
+    return words, lengths
 
 
 def occurrences(length: int) -> float:
@@ -106,25 +135,6 @@ def subsequences(words: list[str]):
         yield own, code[inside], DECAY ** (c + 1) * norms[lengths[own]]
 
 
-def places(words: list[str]) -> np.ndarray:
-    """Subsequence code -> its place among those of these words, from 1; 0 for all others."""
-    found = np.unique(np.concatenate([np.zeros(0, np.int32), *(code for _, code, _ in subsequences(words))]))
-    out = np.zeros(CODES**LENGTH, np.int32)
-    out[found] = np.arange(1, len(found) + 1)
-    return out
-
-
-def spectrum(words: list[str], place: np.ndarray) -> np.ndarray:
-    """Feature rows of words over the given subsequences; for bounded sets only."""
-    width = int(place.max()) + 1
-    out = np.zeros(len(words) * width, np.float32)
-    for i, code, weight in subsequences(words):
-        at = place[code]
-        some = np.flatnonzero(at)
-        np.add.at(out, i[some] * width + at[some], weight[some].astype(np.float32))
-    return out.reshape(len(words), width)
-
-
 def margins(words: list[str], weights: np.ndarray, bias: float) -> np.ndarray:
     out = np.full(len(words), bias)
     for i, code, weight in subsequences(words):
@@ -132,12 +142,32 @@ def margins(words: list[str], weights: np.ndarray, bias: float) -> np.ndarray:
     return out
 
 
-def kernel(words: list[str], landmarks: np.ndarray, place: np.ndarray) -> np.ndarray:
-    """Kernel values of words with the landmarks' spectra."""
-    out = np.zeros((len(words), len(landmarks)))
-    for k in range(0, len(words), 512):
-        out[k : k + 512] = spectrum(words[k : k + 512], place) @ landmarks.T
-    return out
+def landmark_kernel(marks: list[list[str]]):
+    """(words -> kernel values with the landmark phrases, weights of the landmarks -> weight of each subsequence)."""
+    words = [w for m in marks for w in m]
+    owner = np.repeat(np.arange(len(marks)), [len(m) for m in marks])
+    scale = np.array([1 / math.sqrt(len(m)) for m in marks])
+    parts = [(code.astype(np.int64) * len(marks) + owner[i], v * scale[owner[i]]) for i, code, v in subsequences(words)]
+    entry, at = np.unique(np.concatenate([p for p, _ in parts]), return_inverse=True)
+    value = np.bincount(at, np.concatenate([v for _, v in parts]))
+    code, mark = entry // len(marks), entry % len(marks)
+    counts = np.bincount(code, minlength=CODES**LENGTH)
+    start = np.r_[0, np.cumsum(counts)]
+
+    def kernel_of(words: list[str], portion: int = 4_000) -> np.ndarray:
+        out = np.zeros((len(words), len(marks)))
+        for k in range(0, len(words), portion):
+            some = words[k : k + portion]
+            for i, c, v in subsequences(some):
+                times = counts[c]
+                rows = np.flatnonzero(times)
+                i, c, v, times = i[rows], c[rows], v[rows], times[rows]
+                at = np.arange(times.sum()) - np.repeat(np.cumsum(times) - times, times) + np.repeat(start[c], times)
+                key = np.repeat(i, times) * len(marks) + mark[at]
+                out[k : k + portion] += np.bincount(key, np.repeat(v, times) * value[at], len(some) * len(marks)).reshape(-1, len(marks))
+        return out
+
+    return kernel_of, lambda alpha: np.bincount(code, value * alpha[mark], CODES**LENGTH)
 
 
 def support_vector_machine(x: np.ndarray, y: np.ndarray, share: np.ndarray, steps: int = 400, penalty: float = 1e-4) -> tuple[np.ndarray, float]:
@@ -154,192 +184,205 @@ def support_vector_machine(x: np.ndarray, y: np.ndarray, share: np.ndarray, step
     return w[:-1], float(w[-1])
 
 
-def spoiled(words: list[str]) -> list[str]:
-    """Each word with an inserted letter at some place: what the kernel is to tolerate."""
-    return [w[:k] + "xqz"[i % 3] + w[k:] for i, w in enumerate(words) for k in (len(w) // 2, (len(w) + 3) // 3)]
+def spoiled(phrases: list[list[str]]) -> list[list[str]]:
+    """Each phrase with an inserted letter in each word: what the kernel is to tolerate."""
+    return [[w[: (len(w) + 1) // 2] + "xqz"[(i + len(w)) % 3] + w[(len(w) + 1) // 2 :] for w in p] for i, p in enumerate(phrases)]
 
 
-def insults(counts: pd.DataFrame, vocabulary: int, toxic: int, clean: int) -> list[str]:
-    """Words whose toxic documents are too many for chance, strongest first. counts: word, n_toxic, n_clean."""
-    share = toxic / max(1, toxic + clean)
-    need = max(3.0, math.log(max(2, vocabulary) / 0.05) / max(1e-9, -math.log(max(share, 1e-9))))
-    odds = counts["n_toxic"] / (counts["n_clean"] + 0.1) * clean / max(1, toxic)
-    for least in (need, 3.0, 2.0):
-        found = counts[(counts["n_toxic"] >= least) & (odds >= 20) & (counts["word"].str.len() >= SHORTEST)]
-        if len(found) >= 8:
-            break
-    return found.sort_values(["n_toxic", "word"], ascending=[False, True])["word"].tolist()
+def fit(positive: list[list[str]], weight: np.ndarray, hard: list[list[str]], other: list[list[str]], penalty: float, landmarks: int = LANDMARKS) -> tuple[np.ndarray, float]:
+    """(weight of each subsequence, bias) of a machine that tells the positive phrases (best first) from the others."""
+    spread = lambda x, n: [x[k] for k in np.unique(np.linspace(0, len(x) - 1, min(n, len(x))).astype(int))] if x else []
+    sure = positive[: max(1, 3 * len(positive) // 4)]
+    marks = spread(sure, landmarks // 2) + spread(hard[: len(hard) // 3 + 1], landmarks // 4) + spread(other, landmarks // 4)
+    worse = spoiled(positive)
+    examples = [*positive, *worse, *hard, *other]
+    words = sorted({w for p in examples for w in p})
+    place = {w: i for i, w in enumerate(words)}
+    kernel_of, fold = landmark_kernel(marks)
+    values = kernel_of(words)
 
+    def features(phrases: list[list[str]]) -> np.ndarray:
+        starts = np.cumsum([0, *(len(p) for p in phrases[:-1])])
+        rows = np.array([place[w] for p in phrases for w in p], np.int64)
+        return np.add.reduceat(values[rows], starts, axis=0) / np.sqrt([[len(p)] for p in phrases])
 
-def explaining(words: list[str], documents: list[list[str]], most: int = INSULTS) -> list[str]:
-    """Of the words, those that explain toxic documents which no word chosen before does, most such documents first.
-
-    Copies of one toxic document make all its rare words look like insults; the first real one explains them all.
-    """
-    holders: dict[str, set[int]] = {w: set() for w in words}
-    for i, own in enumerate(documents):
-        for w in own:
-            if w in holders:
-                holders[w].add(i)
-    chosen, open_ = [], set(range(len(documents)))
-    while len(chosen) < most and holders:
-        best = max(holders, key=lambda w: (len(holders[w] & open_), len(holders[w]), w))
-        if len(gain := holders.pop(best) & open_) < (2 if len(chosen) >= 8 else 1):
-            break
-        chosen.append(best)
-        open_ -= gain
-    return chosen
-
-
-def hardest(clean: DataFrame, weights: np.ndarray, bias: float, most: int = HARD_WORDS) -> list[str]:
-    """The clean words with the largest margins, largest last."""
-
-    @F.pandas_udf("double")
-    def margin(w: pd.Series) -> pd.Series:
-        return pd.Series(margins(w.tolist(), weights, bias))
-
-    top = clean.where("n_toxic <= n_clean").withColumn("m", margin("word")).orderBy(F.desc("m"), "word").limit(most)
-    return [r["word"] for r in top.collect()][::-1]
+    gram = features(marks)
+    value, vector = np.linalg.eigh((gram + gram.T) / 2)
+    keep = value > 1e-3 * np.median(np.diag(gram))
+    whiten = vector[:, keep] / np.sqrt(value[keep])
+    y = np.r_[np.ones(len(positive) + len(worse)), -np.ones(len(hard) + len(other))]
+    share = np.r_[weight, SPOILED * weight, np.ones(len(hard) + len(other))]
+    w, b = support_vector_machine(features(examples) @ whiten, y, share, steps=300, penalty=penalty)
+    return fold(whiten @ w), b
 
 
 def learn(docs: DataFrame, labels: DataFrame, sample: int = SAMPLE):
-    """(subsequence weights, bias, slope, shift), or None without both labels. docs: doc_id, text; labels: doc_id, toxic."""
-    known = labels.where("toxic IS NOT NULL AND doc_id IS NOT NULL").where(~held_out(F.col("doc_id"))).select("doc_id", "toxic")
-    total = known.count()
-    share = int(1_000_000 * min(1.0, sample / max(1, total)))
-    known = known.where(F.pmod(F.xxhash64("doc_id"), F.lit(1_000_000)) < share).groupBy("doc_id").agg(F.max("toxic").alias("toxic"))
-    rows = docs.join(F.broadcast(known), "doc_id").select("text", "toxic")  # about `sample` ids
+    """(subsequence weights, bias, weights of a document's features), or None without both labels.
 
-    def tally(batches):
+    docs: doc_id, text; labels: doc_id, toxic.
+    """
+    known = labels.where("toxic IS NOT NULL AND doc_id IS NOT NULL").where(~held_out(F.col("doc_id")))
+    known = known.groupBy("doc_id").agg((F.max("toxic") > 0).alias("toxic"))
+    known = known.where(sampled(F.col("doc_id"), sample, known.count()))
+    rows = docs.select("doc_id", F.col("text").cast("string").alias("text")).join(known, "doc_id")
+    rows = materialise(rows.select(F.xxhash64("doc_id", "text").alias("doc"), "text", "toxic"), "labelled")
+    unseen = F.pmod(F.shiftright("doc", 8), F.lit(UNSEEN)) == 0
+
+    def cut(batches):
         table = Fold()
         for pdf in batches:
-            seen: dict[str, list[int]] = {}
-            n = [0, 0]
-            for t, label in zip(pdf["text"], pdf["toxic"]):
-                k = int(label > 0)
-                n[k] += 1
-                for w in folded(t if isinstance(t, str) else None, table):
-                    seen.setdefault(w, [0, 0])[k] += 1
-            seen[""] = n
-            yield pd.DataFrame([(w, a, b) for w, (a, b) in seen.items()], columns=["word", "n_clean", "n_toxic"])
-
-    kind = "word string, n_clean long, n_toxic long"
-    counts = rows.mapInPandas(tally, kind).groupBy("word").agg(F.sum("n_clean").alias("n_clean"), F.sum("n_toxic").alias("n_toxic"))
-    counts = materialise(counts, "words")
-    whole = counts.where("word = ''").first()
-    if whole is None or not whole["n_clean"] or not whole["n_toxic"]:
+            out: dict[tuple, None] = {}
+            for doc, text, toxic in zip(pdf["doc"], pdf["text"], pdf["toxic"]):
+                words, lengths = phrases(text, table)
+                starts = (np.cumsum(lengths) - lengths).tolist()
+                out.update(dict.fromkeys((" ".join(words[s : s + n]), words[s - 1] if s else "", int(toxic), doc) for s, n in zip(starts, lengths)))
+            yield pd.DataFrame(list(out), columns=["phrase", "after", "toxic", "doc"])
+
+    found = materialise(rows.where(~unseen).mapInPandas(cut, "phrase string, after string, toxic int, doc long"), "phrases")
+    known = found.groupBy("phrase").agg(F.min("toxic").alias("toxic"), F.max("toxic").alias("most"), F.count_distinct("after").alias("n"))
+    known = materialise(known.where("toxic = most").drop("most"), "known-phrases")
+    bags = found.where("toxic = 1").select("phrase", "doc").distinct().join(known.where("toxic = 1").select("phrase", "n"), "phrase")
+    bags = materialise(bags, "bags")
+    sizes = {r["toxic"]: r["n"] for r in known.groupBy("toxic").agg(F.sum("n").alias("n")).collect()}  # two rows
+    if len(sizes) < 2:
         return None
-    words = counts.where("word <> ''")
-    often = words.where("n_toxic >= 2 AND n_toxic > n_clean").orderBy(F.desc("n_toxic"), "word").limit(20_000).toPandas()
-    frequent = insults(often, words.count(), whole["n_toxic"], whole["n_clean"])
-    known_bad = frozenset(frequent)
 
-    def found(batches):
-        table = Fold()
+    def tally(batches):
+        counts = np.zeros((2, CODES**LENGTH), np.int64)
         for pdf in batches:
-            lists = [folded(t if isinstance(t, str) else None, table) for t in pdf["text"]]
-            yield pd.DataFrame({"words": [[w for w in x if w in known_bad] for x in lists]})
-
-    toxic_rows = rows.where("toxic > 0").select("text").mapInPandas(found, "words array<string>").collect()
-    bad = explaining(frequent, [r["words"] for r in toxic_rows])
-    if not bad:
-        return None
-    pure = words.where("n_clean > 0")
-    by_hash = F.xxhash64("word")
-    good = [r["word"] for r in pure.orderBy(by_hash, "word").limit(CLEAN_WORDS // 2).collect()]
-    good += [r["word"] for r in pure.orderBy(F.desc("n_clean"), "word").limit(CLEAN_WORDS // 10).collect()]
-
-    def fit(good: list[str]):
-        chosen = bad[:LANDMARKS] + good[-LANDMARKS:]
-        place = places(chosen)
-        marks = spectrum(chosen, place)
-        gram = marks @ marks.T
-        value, vector = np.linalg.eigh(gram.astype(np.float64))
-        keep = value > 1e-3 * value.max()
-        whiten = vector[:, keep] / np.sqrt(value[keep])
-        examples = bad + spoiled(bad) + good
-        y = np.r_[np.ones(3 * len(bad)), -np.ones(len(good))]
-        share = np.r_[np.ones(len(bad)), np.full(2 * len(bad), 0.25), np.ones(len(good))]
-        w, b = support_vector_machine(kernel(examples, marks, place) @ whiten, y, share)
-        folded_in = (marks.T @ (whiten @ w)).astype(np.float64)
-        folded_in[0] = 0
-        return folded_in[place], b
-
-    weights, bias = fit(good)
-
-    # clean words that a machine takes for insults teach the next
-    for _ in range(MINING_ROUNDS):
-        good += hardest(pure, weights, bias)
-        weights, bias = fit(list(dict.fromkeys(reversed(good)))[::-1])
-    score = scorer(weights, bias)
+            for toxic, own in pdf.groupby("toxic"):
+                lists = [p.split(" ") for p in own["phrase"]]
+                words, at = np.unique(np.array([w for p in lists for w in p], object), return_inverse=True)
+                times = np.bincount(at, np.repeat(own["n"].to_numpy(), [len(p) for p in lists]))
+                for k in range(0, len(words), 20_000):
+                    for i, code, _ in subsequences(words[k : k + 20_000].tolist()):
+                        counts[int(toxic)] += np.bincount(code, times[i + k], CODES**LENGTH).astype(np.int64)
+        some = np.flatnonzero(counts.any(0))
+        yield pd.DataFrame({"code": some, "clean": counts[0][some], "toxic": counts[1][some]})
+
+    counts = known.mapInPandas(tally, "code long, clean long, toxic long").groupBy("code").agg(F.sum("clean").alias("clean"), F.sum("toxic").alias("toxic")).toPandas()
+    part = sizes[1] / (sizes[0] + sizes[1])
+    odds = np.zeros(CODES**LENGTH)
+    odds[counts["code"]] = np.log((counts["toxic"] + PRIOR * part) / (counts["clean"] + PRIOR * (1 - part))) - math.log(part / (1 - part))
+    clean = known.where("toxic = 0").select("phrase")
+    other = [r["phrase"].split(" ") for r in clean.orderBy(F.xxhash64("phrase"), "phrase").limit(HARD).collect()]
+    start, best = None, None
+    for penalty, sure in TRIED:
+        weights, bias = odds, 0.0
+        for k in range(ROUNDS):
+            if k or start is None:
+                margin = phrase_margin(weights, bias)("phrase")
+                rank = F.row_number().over(Window.partitionBy("doc").orderBy(F.desc("m"), "phrase"))
+                top = bags.withColumn("m", margin).withColumn("rank", rank).where(F.col("rank") <= MOST)
+                top = top.where(F.col("rank") <= FIRST if k == 0 else (F.col("rank") <= 1) | (F.col("m") >= sure))
+                top = top.groupBy("phrase").agg(F.max("m").alias("m"), F.max("n").alias("n")).collect()  # MOST a labelled document
+                top.sort(key=lambda r: (-r["m"], r["phrase"]))
+                hard = [r["phrase"].split(" ") for r in clean.withColumn("m", margin).orderBy(F.desc("m"), "phrase").limit(HARD).collect()]
+                positive, share = [r["phrase"].split(" ") for r in top], np.array([r["n"] for r in top], np.float64)
+                start = start or (positive, share, hard)
+            else:
+                positive, share, hard = start
+            weights, bias = fit(positive, share, hard, other, penalty)
+        look = scorer(weights, bias)
+        seen = rows.where(unseen).select("toxic", features_of(look)("text").alias("x")).toPandas()
+        x, y = np.array(seen["x"].tolist()).reshape(-1, WORST + 1), seen["toxic"].to_numpy(np.float64)
+        beta = logistic(x, y)
+        p = 1 / (1 + np.exp(-np.clip(np.c_[x, np.ones(len(x))] @ beta, -40, 40)))
+        loss = float(-np.log(np.where(y > 0, p, 1 - p) + 1e-12).sum())
+        if best is None or loss < best[0]:
+            best = loss, weights, bias, beta
+    return best[1:]
+
+
+def features_of(look):
+    @F.pandas_udf("array<double>")
+    def seen(texts: pd.Series) -> pd.Series:
+        return pd.Series(list(look(texts.tolist())))
+
+    return seen
+
+
+def phrase_margin(weights: np.ndarray, bias: float):
+    """Phrases as strings to margins."""
 
     @F.pandas_udf("double")
-    def worst(texts: pd.Series) -> pd.Series:
-        return pd.Series(score(texts))
+    def margin(of: pd.Series) -> pd.Series:
+        lists = [p.split(" ") for p in of]
+        words = sorted({w for p in lists for w in p})
+        known: dict[str, float] = {}
+        for k in range(0, len(words), 20_000):
+            known.update(zip(words[k : k + 20_000], margins(words[k : k + 20_000], weights, 0.0).tolist()))
+        return pd.Series([sum(map(known.__getitem__, p)) / math.sqrt(len(p)) + bias for p in lists], dtype="float64")
 
-    seen = rows.select("toxic", worst(F.col("text").cast("string")).alias("m")).toPandas()
-    return weights, bias, *sigmoid_fit(seen["m"].to_numpy(), (seen["toxic"] > 0).to_numpy(np.float64))
+    return margin
 
 
-def sigmoid_fit(m: np.ndarray, y: np.ndarray, steps: int = 60) -> tuple[float, float]:
-    """Slope and shift of the sigmoid, by Newton steps on smoothed targets."""
-    n1, n0 = y.sum(), len(y) - y.sum()
-    t = np.where(y > 0, (n1 + 1) / (n1 + 2), 1 / (n0 + 2))
-    x, beta = np.c_[m, np.ones(len(m))], np.array([1.0, 0.0])
+def logistic(x: np.ndarray, y: np.ndarray, steps: int = 100) -> np.ndarray:
+    """Weights of the features and a constant, by Newton steps with a small ridge."""
+    x, beta = np.c_[x, np.ones(len(x))], np.zeros(x.shape[1] + 1)
     for _ in range(steps):
         p = 1 / (1 + np.exp(-np.clip(x @ beta, -40, 40)))
-        h = (x * (p * (1 - p) + 1e-9)[:, None]).T @ x + 1e-3 * np.eye(2)
-        beta = beta + np.clip(np.linalg.solve(h, x.T @ (t - p) - 1e-3 * beta), -2, 2)
-    return float(max(beta[0], 1e-3)), float(beta[1])
+        h = (x * (p * (1 - p) + 1e-9)[:, None]).T @ x + 1e-2 * np.eye(len(beta))
+        beta = beta + np.clip(np.linalg.solve(h, x.T @ (y - p) - 1e-2 * beta), -1, 1)
+    return beta
 
 
 def scorer(weights: np.ndarray, bias: float):
-    """texts -> margin of the worst word of each; remembers the margins of words for the life of the worker."""
+    """texts -> the WORST highest margins of phrases of each and the log of its words; remembers words' margins."""
+    mark = hashlib.md5(weights.tobytes() + repr(bias).encode()).digest()
 
-    def score(texts) -> list[float]:
+    def score(texts) -> np.ndarray:
         store = worker_store()
-        mark = (hash(weights.tobytes()), bias)
         if getattr(store, "toxic_mark", None) != mark:
             store.toxic_mark, store.toxic_words, store.fold = mark, {}, Fold()
-        out, lists = [], [folded(t if isinstance(t, str) else None, store.fold) for t in texts]
-        for k in range(0, len(lists), 256):
+        out = np.full((len(texts), WORST + 1), LOWEST)
+        for k in range(0, len(texts), 256):
+            cut = [phrases(t, store.fold) for t in texts[k : k + 256]]
             cache = store.toxic_words
-            new = list({w for x in lists[k : k + 256] for w in x if w not in cache})
+            new = list({w for words, _ in cut for w in words if w not in cache})
             if len(cache) + len(new) > CACHE_WORDS:
                 cache = store.toxic_words = {}
-                new = list({w for x in lists[k : k + 256] for w in x})
+                new = list({w for words, _ in cut for w in words})
             for j in range(0, len(new), 20_000):
                 some = new[j : j + 20_000]
-                cache.update(zip(some, margins(some, weights, bias).tolist()))
-            out += [max(map(cache.__getitem__, x), default=LOWEST) for x in lists[k : k + 256]]
+                cache.update(zip(some, margins(some, weights, 0.0).tolist()))
+            for i, (words, lengths) in enumerate(cut, k):
+                out[i, WORST] = math.log1p(len(words))
+                if words:
+                    n, each = np.array(lengths), np.fromiter(map(cache.__getitem__, words), np.float64, len(words))
+                    starts = np.cumsum(n) - n
+                    m = np.maximum(np.add.reduceat(each, starts) / np.sqrt(n), np.maximum.reduceat(each, starts)) + bias
+                    top = np.sort(m)[::-1][:WORST]
+                    out[i, : len(top)] = np.clip(top, LOWEST, HIGHEST)
         return out
 
     return score
 
 
-LOWEST = -3.0
-
-
 def held_out(doc_id):
     return F.coalesce(F.crc32(doc_id.cast("string").cast("binary")) % 4 == 2, F.lit(False))
 
 
 def score_documents(docs: DataFrame, model, threshold: float = THRESHOLD) -> DataFrame:
-    """docs plus score and predicted."""
-    if model is None:
-        return docs.withColumn("score", F.lit(0.0)).withColumn("predicted", F.lit(0))
-    weights, bias, slope, shift = model
-    score = scorer(weights, bias)
+    """docs plus _toxicity: struct of score (0 to 1) and predicted."""
+    score = F.lit(0.0)
+    if model is not None:
+        weights, bias, beta = model
+        look = scorer(weights, bias)
 
-    @F.pandas_udf("double")
-    def of(texts: pd.Series) -> pd.Series:
-        return pd.Series(1 / (1 + np.exp(-np.clip(slope * np.array(score(texts)) + shift, -50, 50))))
+        @F.pandas_udf("double")
+        def of(texts: pd.Series) -> pd.Series:
+            x = look(texts.tolist())
+            p = 1 / (1 + np.exp(-np.clip(np.c_[x, np.ones(len(x))] @ beta, -50, 50)))
+            return pd.Series(np.where(x[:, WORST] > 0, p, 0.0))
 
-    out = docs.withColumn("score", of(F.col("text").cast("string")))
-    return out.withColumn("predicted", F.when(F.col("score") >= threshold, 1).otherwise(0))
+        score = of(F.col("text").cast("string"))
+    out = docs.withColumn("_toxicity", F.struct(score.alias("score")))
+    return out.withColumn("_toxicity", F.struct("_toxicity.score", F.when(F.col("_toxicity.score") >= threshold, 1).otherwise(0).alias("predicted")))
 
 
 def query(spark: SparkSession, sf_dir: str) -> DataFrame:
     docs = load(spark, sf_dir, "documents", "doc_id", "text")
     model = learn(docs, load(spark, sf_dir, "labels", "doc_id", "toxic"))
-    return score_documents(docs, model).select("doc_id", held_out(F.col("doc_id")).alias("held_out"), "score", "predicted")
+    out = score_documents(docs, model)
+    return out.select("doc_id", held_out(F.col("doc_id")).alias("held_out"), "_toxicity.score", "_toxicity.predicted")
