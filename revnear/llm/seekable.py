@@ -204,7 +204,9 @@ def read_tokens(manifest: DataFrame, wanted: set[int] | None = None, raw: bool =
                 yield record_batch(rows, fields)
 
     kind = "doc_id long, start long, n_tokens long, ids_crc32 long" + (", ids array<long>" if raw else "")
-    return manifest.select("file", "first").repartition("file").mapInArrow(read, kind)
+    files = manifest.select("file", "first")
+    # a task for each file: a stated number of partitions is not put together again, however small the manifest is
+    return files.repartition(max(1, files.count())).mapInArrow(read, kind)
 
 
 def query(spark: SparkSession, sf_dir: str) -> DataFrame:

@@ -2,6 +2,7 @@
 
 from __future__ import annotations
 
+import json
 import re
 import string
 import sys
@@ -28,14 +29,22 @@ def worker_store() -> types.ModuleType:
     return sys.modules.setdefault("_revnear_worker", types.ModuleType("_revnear_worker"))
 
 
+def cuts_like_byte_level(description: str) -> bool:
+    """Whether pieces between white space can be encoded apart: plain byte-level cutting, no prefix, no normaliser."""
+    of = json.loads(description)
+    cut = of.get("pre_tokenizer") or {}
+    return cut.get("type") == "ByteLevel" and cut.get("use_regex", True) and not cut.get("add_prefix_space") and not of.get("normalizer")
+
+
 def encoder(path: str, remember: int = CACHE_WORDS):
     """texts -> for each its ids as little-endian unsigned 32-bit integers, end id included.
 
-    The vocabulary's own pattern cuts a text into pieces that don't depend on what stands before them: a run of other
+    A byte-level vocabulary's own pattern cuts a text into pieces that don't depend on what stands before them: a run of other
     characters than white space with the space before it, or white space. Each distinct piece is encoded once, many in
     one call with line feeds between them, and the ids are put together. A piece of letters and then marks is two
     tokens' worth at least, so only its letters are encoded. Texts that spell a special token or hold characters that
-    Python and the pattern take for different white space are encoded whole.
+    Python and the pattern take for different white space are encoded whole, and so are all texts where the file names a
+    normaliser or another way to cut.
     """
     store = worker_store()
     if getattr(store, "path", None) != path:
@@ -43,8 +52,9 @@ def encoder(path: str, remember: int = CACHE_WORDS):
 
         store.path, store.tokenizer, store.young, store.old = path, Tokenizer.from_file(path), {}, {}
         store.special = [x.content for x in store.tokenizer.get_added_tokens_decoder().values()]
+        store.cuts = cuts_like_byte_level(store.tokenizer.to_str())
     tokenizer, odd = store.tokenizer, (*store.special, "\x1c", "\x1d", "\x1e", "\x1f")
-    pieces = re.compile(r" ?\S+|\s+(?!\S)|\s").findall
+    pieces = re.compile(r" ?\S+|\s+(?!\S)|\s").findall if store.cuts else lambda text: []
     end = np.array([END_ID], "<u4").tobytes()
     feed = tokenizer.encode("\n", add_special_tokens=False).ids
 
