@@ -15,6 +15,7 @@ QUERIES = {
     "op8_pack_sequences": packing.query,
     "op9_toxicity": toxicity.query,
     "op10_chat_format": quoting.query,
+    "quoted_talks": quoting.quoted_query,
 }
 
-ORACLE_SQL = {"op1_mix_sources": mixing.SQL, "op5_topk_products": topk.SQL, "op10_chat_format": quoting.SQL}
+ORACLE_SQL = {"op1_mix_sources": mixing.SQL, "op5_topk_products": topk.SQL, "op10_chat_format": quoting.SQL, "quoted_talks": quoting.QUOTED_SQL}
