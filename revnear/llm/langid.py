@@ -5,8 +5,8 @@ each dictionary; the language whose output is smallest is the prediction. Texts
 chunks, so each chunk profits from the dictionary. The margin is the share by which the best language undercuts the
 second; a text whose margin is narrow is rejected.
 
-The dictionaries come from a bounded sample: about SAMPLE documents of each language by hash of doc_id, up to
-DICTIONARY characters. Everything else covers all rows.
+The dictionaries come from a bounded sample: about SAMPLE documents of each language by hash of doc_id, of each up to
+FROM_ONE characters in snippets from hashed places all over its text, up to DICTIONARY characters together. Everything else covers all rows.
 
 Edge cases: null text or text without a letter is `und`, score 0, rejected; ties go to the first language in code point
 order; very long texts are compressed in full; repeated rows are independent; an empty table, or one without labels,
@@ -16,15 +16,20 @@ gives `und` everywhere. Only text is used for a prediction; extra columns are ca
 from __future__ import annotations
 
 import re
+import sys
 
 import pandas as pd
 import zstandard
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
+from revnear.llm.text import sample_key, threshold
 from revnear.plans.shared import load
 
 UNKNOWN = "und"
+#: Word characters that are no letters, beyond digits and the underscore: number signs (Nl and No).
+NUMBERS = "".join(c for c in map(chr, range(sys.maxunicode + 1)) if c.isalnum() and not c.isalpha() and not c.isdecimal())
+NO_LETTERS = re.compile(rf"[\W\d_{NUMBERS}]+")
 SAMPLE = 600
 DICTIONARY = 160_000
 #: Characters of one document that go into a dictionary at most, so that it holds many documents.
@@ -42,7 +47,7 @@ SURE = 0.2
 
 def normalised(text: str) -> bytes:
     """Lower-case letters, with one space for each run of anything else."""
-    return re.sub(r"[\W\d_]+", " ", text.lower()).encode("utf-8", "replace")
+    return re.sub(NO_LETTERS, " ", text.lower()).encode("utf-8", "replace")
 
 
 def held_out(doc_id: Column) -> Column:
@@ -51,17 +56,28 @@ def held_out(doc_id: Column) -> Column:
 
 def dictionaries(labelled: DataFrame, sample: int = SAMPLE, size: int = DICTIONARY) -> dict[str, bytes]:
     """lang -> raw content, from rows with doc_id, text and a lang; the driver gets about `sample` texts of each."""
+    spark = labelled.sparkSession
     known = labelled.where("lang IS NOT NULL AND text IS NOT NULL")
     counts = {r["lang"]: r["n"] for r in known.groupBy("lang").agg(F.count("*").alias("n")).collect()}
-    spread = F.pmod(F.xxhash64("doc_id"), F.lit(1_000_000))
-    share = F.lit(0)
-    for lang, n in counts.items():
-        share = F.when(F.col("lang") == lang, F.lit(int(1_000_000 * min(1.0, sample / n)))).otherwise(share)
-    some = known.where(spread < share).select("lang", spread.alias("h"), "doc_id", F.substring("text", 1, FROM_ONE).alias("text"))
-    texts: dict[str, list[str]] = {}
-    for r in sorted(some.collect(), key=lambda r: (r["lang"], r["h"], r["doc_id"])):
-        texts.setdefault(r["lang"], []).append(r["text"])
-    return purified({lang: [p for x in t for p in snippets(x)] for lang, t in sorted(texts.items())}, size)
+    if not counts:
+        return {}
+    kind = labelled.schema["lang"].dataType.simpleString()
+    least = spark.createDataFrame([(lang, threshold(sample, n)) for lang, n in counts.items()], f"of {kind}, least long")
+    h = F.xxhash64(sample_key(F.col("doc_id"), F.col("text"))).bitwiseAND(F.lit((1 << 63) - 1))
+    some = known.withColumn("h", h).join(F.broadcast(least), F.col("lang") == F.col("of")).where("h <= least")  # a row for each language
+    some = some.select("lang", "h", parts(F.col("text"), F.col("h")).alias("parts")).dropDuplicates(["lang", "h"])
+    texts: dict[str, list[bytes]] = {}
+    for r in sorted(some.collect(), key=lambda r: (r["lang"], r["h"])):
+        texts.setdefault(r["lang"], []).extend(p for x in r["parts"] for p in snippets(x))
+    return purified(dict(sorted(texts.items())), size)
+
+
+def parts(text: Column, h: Column) -> Column:
+    """Up to FROM_ONE characters of a text, from places all over it: the whole of a short one, else hashed snippets."""
+    most = F.length(text) - SNIPPET + 1
+    place = lambda j: (F.pmod(F.xxhash64(h, j), most) + 1).cast("int")
+    some = F.transform(F.sequence(F.lit(1), F.lit(FROM_ONE // SNIPPET)), lambda j: text.substr(place(j), F.lit(SNIPPET)))
+    return F.when(F.length(text) <= FROM_ONE, F.array(text)).otherwise(some)
 
 
 def snippets(text: str) -> list[bytes]:

@@ -18,6 +18,7 @@ import pandas as pd
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
+from revnear.llm.text import sample_key, sampled
 from revnear.plans.shared import load
 
 GOOD, BAD, NONE = 1, 2, 0
@@ -26,7 +27,7 @@ LABELLERS = ("symbols", "shouting", "repetition", "dominance", "columns", "word_
 BOUNDS = ((0.02, 0.04), (0.25, 0.5), (0.03, 0.12), (0.2, 0.3), (0.02, 0.1), (0.12, 0.3))
 #: Labellers say nothing on texts with fewer words.
 LEAST_WORDS = 12
-#: Documents that train the scorer, about; by hash of doc_id.
+#: Documents that train the scorer, about; by hash of doc_id (of the text where that is null), equal hashes once.
 SAMPLE = 8_000
 BUCKETS = 2_048
 ROUNDS = 200
@@ -147,18 +148,17 @@ def learn(docs: DataFrame, sample: int = SAMPLE):
     patterns = (histogram["pattern"].to_numpy(np.int64)[:, None] // POWERS[None, :]) % 3
     counts = histogram["n"].to_numpy(np.float64)
     prior, table = expectation_maximisation(patterns, counts)
-    share = min(1.0, sample / max(counts.sum(), 1))
-
     def examples(batches):
         for pdf in batches:
             rows = []
-            for t in pdf["text"]:
+            for h, t in zip(pdf["h"], pdf["text"]):
                 n, values, data = statistics(t if isinstance(t, str) else None)
-                rows.append((float(posterior(votes(n, values)[None, :], prior, table)[0]), features(n, values, data).astype(np.float16).tobytes()))
-            yield pd.DataFrame(rows, columns=["y", "x"])
+                rows.append((h, float(posterior(votes(n, values)[None, :], prior, table)[0]), features(n, values, data).astype(np.float16).tobytes()))
+            yield pd.DataFrame(rows, columns=["h", "y", "x"])
 
-    chosen = text.where(F.pmod(F.xxhash64("doc_id"), F.lit(1_000_000)) < int(1_000_000 * share))
-    rows = chosen.select("text").mapInPandas(examples, "y double, x binary").toPandas()
+    key = sample_key(F.col("doc_id"), F.col("text"))
+    chosen = text.where(sampled(key, sample, int(counts.sum()))).select(F.xxhash64(key).alias("h"), "text")
+    rows = chosen.mapInPandas(examples, "h long, y double, x binary").dropDuplicates(["h"]).toPandas().sort_values("h")
     x = np.frombuffer(b"".join(rows["x"]), np.float16).reshape(-1, BUCKETS).astype(np.float32)
     return prior, table, *train(x, rows["y"].to_numpy())
 
