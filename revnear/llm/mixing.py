@@ -7,8 +7,9 @@ through the inverse of the schedule's integral, is its training position. Rows a
 
 Edge cases: null text has size 0; a null source is a source of its own, last in order; documents of size 0 and sources
 of total size 0 take nothing; repeated rows are separate documents, next to each other in the order; null doc_id is
-ordered first among equals; an empty table gives an empty result. Extra columns are carried along by `mix`; names that
-start with `_mix_` are reserved.
+ordered first among equals; an empty table gives an empty result. Extra columns are carried along whatever their names,
+but for those that the result names itself (MADE), which `mix` replaces; `stage` returns all columns as they were. Names
+that start with `_mix_` are reserved.
 """
 
 from __future__ import annotations
@@ -26,6 +27,7 @@ MAX_REPEATS = 2
 TILT = 0.5
 #: Leading hexadecimal digits of the order key that cut a source into separately summed buckets.
 BUCKET_DIGITS = 3
+MADE = ("source_size", "target", "taken", "positions")
 
 
 def order_key(doc_id: Column) -> Column:
@@ -100,8 +102,10 @@ def mix(sized: DataFrame, knots=schedule, share: float = SHARE, max_repeats: int
     mark = lambda df: df.withColumn("_mix_key", order_key(F.col(key))).withColumn(
         "_mix_bucket", F.substring("_mix_key", 1, BUCKET_DIGITS)
     )
-    rows = mark(sized)
-    buckets = mark(sized if stats is None else stats).groupBy("source", "_mix_bucket").agg(F.sum("size").alias("size"))
+    carried = [c for c in sized.columns if c not in (key, "source", "size", *MADE)]
+    row = F.struct(*[F.col(f"`{c}`") for c in carried]) if carried else F.lit(None)
+    rows = mark(sized.select(key, "source", "size", row.alias("_mix_row")))
+    buckets = mark((sized if stats is None else stats).select(key, "source", "size")).groupBy("source", "_mix_bucket").agg(F.sum("size").alias("size"))
     buckets = materialise(buckets, "mix-buckets")
     targets = source_targets(buckets, knots, share, max_repeats)
     past = Window.partitionBy("source").orderBy("_mix_bucket").rowsBetween(Window.unboundedPreceding, -1)
@@ -124,7 +128,8 @@ def mix(sized: DataFrame, knots=schedule, share: float = SHARE, max_repeats: int
     taken = F.aggregate("_mix_parts", F.lit(0).cast("long"), lambda a, x: a + x["words"])
     at = F.transform("_mix_parts", lambda x: F.round(invert(F.col("knots"), F.col("weight"), x["start"] / F.col("target")), 6))
     out = out.withColumn("taken", taken).withColumn("positions", at)
-    return out.drop("_mix_key", "_mix_bucket", "_mix_base", "_mix_source", "_mix_b", "_mix_in", "_mix_parts", "knots", "weight")
+    names = [key, "source", "size", *[F.col("_mix_row").getField(c).alias(c) for c in carried], *MADE]
+    return out.select(*names)
 
 
 def training_order(mixed: DataFrame, position: str = "position") -> DataFrame:
@@ -144,8 +149,9 @@ def query(spark: SparkSession, sf_dir: str) -> DataFrame:
 def stage(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Pipeline stage: documents in training order, repeated or left out as the mix decides; columns unchanged."""
     stats = materialise(docs.select("doc_id", "source", word_count(F.col("text")).alias("size")), "mix-sizes")
-    mixed = mix(docs.withColumn("size", word_count(F.col("text"))), whole=True, stats=stats)
-    return training_order(mixed.select(*docs.columns, "positions"), "_mix_position").select(*docs.columns)
+    whole = F.struct(*[F.col(f"`{c}`") for c in docs.columns]).alias("_mix_doc")
+    mixed = mix(docs.select("doc_id", "source", word_count(F.col("text")).alias("size"), whole), whole=True, stats=stats)
+    return training_order(mixed.select("_mix_doc", "positions"), "_mix_position").select("_mix_doc.*")
 
 
 SQL = rf"""
