@@ -391,8 +391,7 @@ def plain_spectrum(word):
 
 def test_kernel_counts_common_subsequences():
     words = ["idiot", "idxiot", "ixdxixoxt", "table", "a", "theoretical"]
-    place = toxicity.places(words)
-    k = toxicity.kernel(words, toxicity.spectrum(words, place), place)
+    k = toxicity.landmark_kernel([[w] for w in words])[0](words)
     norm = [max(toxicity.occurrences(len(w) + 2), toxicity.DECAY**4) for w in words]
     for i, j in itertools.product(range(len(words)), repeat=2):
         a, b = plain_spectrum(words[i]), plain_spectrum(words[j])
@@ -415,7 +414,7 @@ def test_toxicity_tolerates_inserted_letters(spark):
     rows += [(1000, "kalo terminu blockxhead olen"), (1001, "kalo terminu b l o c k h e a d olen"), (1002, "kalo terminu olen"), (1003, None), (1004, ""), (1005, "n.i.t.w.i.t kalo")]
     docs = spark.createDataFrame(rows, "doc_id long, text string")
     model = toxicity.learn(docs, spark.createDataFrame(labels, "doc_id long, toxic int"))
-    got = {r["doc_id"]: r for r in toxicity.score_documents(docs, model).collect()}
+    got = {r["doc_id"]: r for r in toxicity.score_documents(docs, model).select("doc_id", "_toxicity.*").collect()}
     held = [i for i in range(600) if zlib.crc32(str(i).encode()) % 4 == 2]
     assert np.mean([got[i]["predicted"] == labels[i][1] for i in held]) > 0.97
     assert [got[i]["predicted"] for i in range(1000, 1006)] == [1, 1, 0, 0, 0, 1]
@@ -430,7 +429,7 @@ def test_toxicity_learns_short_insults(spark):
     rows = [(i, " ".join([*(word() for _ in range(30)), *([short[i // 5 % 8]] if i % 5 == 0 else [])])) for i in range(600)]
     docs = spark.createDataFrame(rows, "doc_id long, text string")
     model = toxicity.learn(docs, spark.createDataFrame([(i, int(i % 5 == 0)) for i in range(600)], "doc_id long, toxic int"))
-    got = {r["doc_id"]: r["predicted"] for r in toxicity.score_documents(docs, model).collect()}
+    got = {r["doc_id"]: r["predicted"] for r in toxicity.score_documents(docs, model).select("doc_id", "_toxicity.*").collect()}
     held = [i for i in range(600) if zlib.crc32(str(i).encode()) % 4 == 2]
     assert np.mean([got[i] == (i % 5 == 0) for i in held]) > 0.97
 
