@@ -220,8 +220,12 @@ class Zone:
         return (1 + EPS) / edge
 
     def may_hold(self, p: np.ndarray) -> np.ndarray:
-        """Points (n, 2) that aren't surely outside."""
-        return np.hypot(p[:, 0], p[:, 1]) <= self.reach(np.arctan2(p[:, 1], p[:, 0]))
+        """Points (n, 2) that aren't surely outside: the outer circle first, the edge for those within it."""
+        r = np.hypot(p[:, 0], p[:, 1])
+        out = r <= self.outer
+        on = np.flatnonzero(out)
+        out[on] = r[on] <= self.reach(np.arctan2(p[on, 1], p[on, 0]))
+        return out
 
     def misses_box(self, box) -> bool:
         near = mindist2(box)

@@ -194,8 +194,8 @@ def strategy(method: str, k: int, world, **options):
 
 
 def answer(method: str, k: int, site, facilities: PageTree, users: PageTree, mono: bool = False, own_id=None, **options):
-    """(ids of answers, trace, counters) of one site. One-set queries run as two-set ones for k + 1, for every user
-    is a facility that prunes itself."""
+    """(ids of answers, trace, counters) of one site. One-set queries run as two-set ones for k + 1, for every user is a
+    facility that prunes itself; their candidates are the facilities met while filtering, and no tree is gone down again."""
     depth = k + 1 if mono else k
     site_xy = np.array(site, np.int64)
     corners = [t.boxes[-1][0] for t in (facilities, users) if t.top >= 0] or [np.array([*site, *site])]
@@ -209,8 +209,11 @@ def answer(method: str, k: int, site, facilities: PageTree, users: PageTree, mon
         calls["box"] += 1
         return s.out_box(box)
 
+    met = []
+
     def on_point(i, g):
         count["facility_points"] += 1
+        met.append(i)
         if g.any():
             s.add(g)
 
@@ -219,7 +222,7 @@ def answer(method: str, k: int, site, facilities: PageTree, users: PageTree, mon
     best_first(facilities, site, out_box, on_point, trace, "filter", "F")
     if hasattr(s, "finish"):
         s.finish()
-    found = descend(users, site, out_box, trace, "filter", "U")
+    found = np.array(met, np.int64) if mono else descend(users, site, out_box, trace, "filter", "U")
     p = users.xy[found] - site_xy
     kept = found[s.keep_points(p)] if len(found) else found
     count["filter_ns"] = clock() - began
@@ -324,11 +327,10 @@ def floor_pages(ids, k, site, facilities: PageTree, users: PageTree, min_subtree
             d = np.maximum(np.maximum(b[:2] - mine, mine - b[2:]), 0)
             if facilities.n_points(level, page) > least and ((d * d).sum(1) < r2).any():
                 trace.read("floor", "F", facilities.page_id(level, page))
-    g = facilities.xy - site_xy
-    g = g[g.any(1)]
-    near = np.argsort((g * g).sum(1), kind="stable")[: max(40 * k, 400)]
     corners = [t.boxes[-1][0] for t in (facilities, users) if t.top >= 0]
     world = np.r_[np.min([c[:2] for c in corners], 0) - 1, np.max([c[2:] for c in corners], 0) + 1] - np.r_[site_xy, site_xy]
-    zone = K.Zone(g[near], k, world.tolist())
-    descend(users, site, zone.misses_box, trace, "floor", "U")
+    region = Region(k, world.tolist(), False)  # the exact zone, from all facilities that can matter to it
+    best_first(facilities, site, region.out_box, lambda i, g: region.add(g) if g.any() else None, Trace(), "zone", "F")
+    region.finish()
+    descend(users, site, region.zone.misses_box, trace, "floor", "U")
     return trace

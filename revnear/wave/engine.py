@@ -1,8 +1,9 @@
 """Plans that answer all query sites at once.
 
-Sites are a stated set of at most MAX_SITES rows (checked), so they and their filters, whose size depends on k alone,
-are broadcast; anything that grows with the data is joined by keys. A hash sample of the facilities gives first bounds,
-and only facilities within those bounds are looked at again.
+Sites are a stated set of at most MAX_SITES rows (checked), so they are broadcast; their filters are too, if their counted
+size allows it, and anything that grows with the data is joined by keys. A hash sample of the facilities gives first bounds,
+and only facilities within those bounds are looked at again. No bound goes beyond the users: a sector without k facilities
+that bound it ends where the rectangle of all users ends, so a site at the edge has no list of all facilities.
 """
 
 from __future__ import annotations
@@ -22,9 +23,45 @@ MAX_SITES = 10_000
 #: Enlarges every floating bound, so rounding only ever keeps too much.
 SLACK = 1 + 1e-9
 SEED_SHARE = 16
+#: Facilities that a scan compares with 256 users at once.
+SCANNED = 1 << 16
 SEEDS_PER_SECTOR = 2  # times k, for the half-plane methods
 
 
+#: Facilities in the lists of all sites that are broadcast at most (some 40 bytes each); more are joined by keys.
+MAX_LISTED = 2_000_000
+
+
+def sized(lists: DataFrame, listed: str) -> DataFrame:
+    """Broadcast, if the arrays in the column `listed` hold MAX_LISTED entries at most."""
+    total = lists.agg(F.coalesce(F.sum(F.size(listed)), F.lit(0))).first()[0]
+    return F.broadcast(lists) if total <= MAX_LISTED else lists
+
+
+def extent(rows: DataFrame) -> tuple | None:
+    """(xmin, ymin, xmax, ymax), or None of no rows."""
+    box = rows.agg(F.min("x"), F.min("y"), F.max("x"), F.max("y")).first()
+    return None if box[0] is None else tuple(box)
+
+
+def farthest(world: tuple | None, t: int) -> list[Column]:
+    """For each sector of the site (qx, qy) the largest distance of a point of the rectangle of the world and the site."""
+    qx, qy = F.col("qx"), F.col("qy")
+    x0, y0, x1, y1 = (F.lit(0),) * 4 if world is None else (
+        F.least(F.lit(world[0]), qx) - qx, F.least(F.lit(world[1]), qy) - qy, F.greatest(F.lit(world[2]), qx) - qx, F.greatest(F.lit(world[3]), qy) - qy,
+    )
+
+    def ray(dx: float, dy: float) -> Column:
+        sides = [(x1 if dx > 0 else x0) / dx] * (abs(dx) > 1e-12) + [(y1 if dy > 0 else y0) / dy] * (abs(dy) > 1e-12)
+        return F.least(*sides) if len(sides) > 1 else sides[0]
+
+    borders = [ray(*d) for d in G.directions(t)]
+    # a convex rectangle is farthest where a border of the sector leaves it or in a corner of its own
+    corners = [(G.sector_t(x, y, t), F.sqrt((x * x + y * y).cast("double"))) for x in (x0, x1) for y in (y0, y1)]
+    ends = [F.greatest(borders[s], borders[(s + 1) % len(borders)], *[F.when(own == s, far).otherwise(0.0) for own, far in corners]) for s in range(t)]
+    return [e * SLACK + 1 for e in ends]
+
+
 def checked(sites: DataFrame, most: int = MAX_SITES) -> DataFrame:
     n = sites.count()
     if n > most:
@@ -48,9 +85,12 @@ def k_smallest(rows: DataFrame, value: str, k: int, t: int) -> DataFrame:
     return found.select("qid", F.transform(F.sequence(F.lit(0), F.lit(t - 1)), lambda s: F.coalesce(F.try_element_at("m", s), F.lit(G.INFINITE))).alias("bounds"))
 
 
-def with_all_sites(bounds: DataFrame, sites: DataFrame, t: int) -> DataFrame:
+def with_all_sites(bounds: DataFrame, sites: DataFrame, t: int, world: tuple | None = None, capped: bool = False) -> DataFrame:
+    """The bounds of each site, infinite where a sector has none; with `capped`, none beyond the rectangle of the world."""
     none = F.array(*[F.lit(G.INFINITE)] * t)
-    return sites.select("qid", "qx", "qy", "site_id").join(F.broadcast(bounds), "qid", "left").withColumn("bounds", F.coalesce("bounds", none))
+    out = sites.select("qid", "qx", "qy", "site_id").join(F.broadcast(bounds), "qid", "left").withColumn("bounds", F.coalesce("bounds", none))
+    ends = F.array(*farthest(world, t))
+    return out.withColumn("bounds", F.zip_with("bounds", ends, lambda a, b: F.least(a, b))) if capped else out
 
 
 def upper_rows(rows: DataFrame, t: int) -> DataFrame:
@@ -66,18 +106,20 @@ def sextant_bounds(facilities: DataFrame, sites: DataFrame, k: int) -> DataFrame
     return kth.agg(F.count("*").alias("n"), F.max("n2").alias("r2")).where(F.col("n") >= k).select("qid", "sector", "r2")
 
 
-def arc_bounds(facilities: DataFrame, sites: DataFrame, k: int, t: int = 12) -> tuple[DataFrame, DataFrame]:
-    """(bounds per site, facilities around each site that may prune something): exact k-th smallest upper arcs.
+def arc_bounds(facilities: DataFrame, sites: DataFrame, k: int, t: int = 12, users: DataFrame | None = None) -> tuple[DataFrame, DataFrame]:
+    """(bounds per site, facilities around each site that may prune something): exact k-th smallest upper arcs, where
+    users are given none beyond their rectangle.
 
     A facility with an upper arc below a first bound is within twice that bound, so the second pass looks no farther.
     """
     seeds = facilities.where(F.pmod(F.xxhash64("id"), F.lit(SEED_SHARE)) == 0)
-    first = with_all_sites(k_smallest(upper_rows(shifted(seeds, sites), t), "upper", k, t), sites, t)
+    world, capped = (extent(users), True) if users is not None else (None, False)
+    first = with_all_sites(k_smallest(upper_rows(shifted(seeds, sites), t), "upper", k, t), sites, t, world, capped)
     reach = materialise(first.select("qid", "qx", "qy", F.array_max("bounds").alias("far")), "reach")
     near = shifted(facilities, F.broadcast(reach)).join(F.broadcast(reach.select("qid", "far")), "qid")
     near = near.where((F.col("n2") > 0) & (F.sqrt("n2") <= 2 * F.col("far") * SLACK)).drop("far")
     near = materialise(near, "near")
-    return with_all_sites(k_smallest(upper_rows(near, t), "upper", k, t), sites, t), near
+    return with_all_sites(k_smallest(upper_rows(near, t), "upper", k, t), sites, t, world, capped), near
 
 
 def significant(near: DataFrame, bounds: DataFrame, t: int = 12) -> DataFrame:
@@ -111,7 +153,7 @@ def closer_in(members: Column, px: str = "px", py: str = "py") -> Column:
 
 def by_arcs(users, facilities, sites, k, t=12) -> DataFrame:
     """Wedges and arcs: candidates within the bounds, verified against the significant list of their sector."""
-    bounds, near = arc_bounds(facilities, sites, k, t)
+    bounds, near = arc_bounds(facilities, sites, k, t, users)
     bounds = materialise(bounds, "bounds")
     return by_lists(within_bounds(users, bounds, t), near, bounds, t)
 
@@ -119,14 +161,14 @@ def by_arcs(users, facilities, sites, k, t=12) -> DataFrame:
 def by_lists(seen: DataFrame, near: DataFrame, bounds: DataFrame, t: int = 12) -> DataFrame:
     """Candidates with the count of closer facilities from the significant list of their sector."""
     lists = significant(near, bounds, t).groupBy("qid", "sector").agg(F.array_sort(F.collect_list(F.struct("low", "gx", "gy", "n2"))).alias("list"))
-    seen = seen.join(F.broadcast(materialise(lists, "lists")), ["qid", "sector"], "left")
+    seen = seen.join(sized(materialise(lists, "lists"), "list"), ["qid", "sector"], "left")
     reached = F.filter(F.coalesce("list", F.array().cast("array<struct<low:double,gx:bigint,gy:bigint,n2:bigint>>")), lambda m: m["low"] <= F.sqrt("d2") * SLACK)
     return seen.withColumn("closer", closer_in(reached)).select("qid", "uid", "d2", "closer")
 
 
-def members_of(facilities, sites, k, t=12) -> tuple[DataFrame, DataFrame]:
+def members_of(users, facilities, sites, k, t=12) -> tuple[DataFrame, DataFrame]:
     """(bounds, qid and the array of all facilities that can prune something inside them)."""
-    bounds, near = arc_bounds(facilities, sites, k, t)
+    bounds, near = arc_bounds(facilities, sites, k, t, users)
     bounds = materialise(bounds, "bounds")
     rows = significant(near, bounds, t).select("qid", "gx", "gy", "n2", "id").distinct()
     sets = rows.groupBy("qid").agg(F.array_sort(F.collect_list(F.struct("n2", "gx", "gy", "id"))).alias("members"))
@@ -135,9 +177,9 @@ def members_of(facilities, sites, k, t=12) -> tuple[DataFrame, DataFrame]:
 
 def by_zone(users, facilities, sites, k) -> DataFrame:
     """Exact zone: built from the members, its outer circle and edge drop users; the integer count settles the rest."""
-    bounds, sets = members_of(facilities, sites, k)
+    bounds, sets = members_of(users, facilities, sites, k)
     kept = by_kernel(users, facilities, sites, sets, k, "exact_zone")
-    seen = kept.join(F.broadcast(sets), "qid", "left")
+    seen = kept.join(sized(sets, "members"), "qid", "left")
     none = F.array().cast("array<struct<n2:bigint,gx:bigint,gy:bigint,id:bigint>>")
     return seen.withColumn("closer", closer_in(F.coalesce("members", none))).select("qid", "uid", "d2", "closer")
 
@@ -296,11 +338,14 @@ def by_scan(users, facilities, sites, k, most: int = 4_000_000) -> DataFrame:
             xy = np.stack([batch.column(c).to_numpy(zero_copy_only=False) for c in ("x", "y")], 1)
             for a in range(0, len(ids), 256):
                 own = xy[a : a + 256]
-                d = np.sort(((own[:, None, 0] - f[None, :, 0]) ** 2 + (own[:, None, 1] - f[None, :, 1]) ** 2), axis=1)
-                for qid, qx, qy in q:
-                    mine = (own[:, 0] - qx) ** 2 + (own[:, 1] - qy) ** 2
-                    closer = np.array([np.searchsorted(row, v, "left") for row, v in zip(d, mine)], np.int64)
-                    on = closer < k
-                    yield pa.RecordBatch.from_arrays([pa.array(x, pa.int64()) for x in (np.full(on.sum(), qid), ids[a : a + 256][on], mine[on], closer[on])], ["qid", "uid", "d2", "closer"])
+                mine = np.stack([(own[:, 0] - qx) ** 2 + (own[:, 1] - qy) ** 2 for _, qx, qy in q], 1) if q else np.zeros((len(own), 0), np.int64)
+                closer = np.zeros(mine.shape, np.int64)
+                for b in range(0, len(f), SCANNED):  # a bounded matrix of users by facilities
+                    some = f[b : b + SCANNED]
+                    d = np.sort((own[:, None, 0] - some[None, :, 0]) ** 2 + (own[:, None, 1] - some[None, :, 1]) ** 2, axis=1)
+                    closer += np.array([np.searchsorted(row, v, "left") for row, v in zip(d, mine)], np.int64).reshape(mine.shape)
+                for i, (qid, _, _) in enumerate(q):
+                    on = closer[:, i] < k
+                    yield pa.RecordBatch.from_arrays([pa.array(x, pa.int64()) for x in (np.full(on.sum(), qid), ids[a : a + 256][on], mine[on, i], closer[on, i])], ["qid", "uid", "d2", "closer"])
 
     return users.select("id", "x", "y").mapInArrow(scan, "qid long, uid long, d2 long, closer long")
