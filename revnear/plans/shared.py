@@ -13,10 +13,16 @@ SETTING = "spark.checkpoint.dir"
 
 
 def shared_dir(spark: SparkSession) -> str:
-    """The folder named by spark.checkpoint.dir; where that is unset (tests), a temporary one of this process."""
+    """The folder named by spark.checkpoint.dir; where that is unset (tests), a temporary one of this process.
+
+    Only a local master may go without the setting: on a cluster a machine's own folder would lose data.
+    """
     named = spark.conf.get(SETTING, None) or spark.sparkContext.getConf().get(SETTING)
     if named:
         return named.rstrip("/")
+    master = spark.sparkContext.master
+    if not (master == "local" or master.startswith("local[")):
+        raise ValueError(f"{SETTING} must name a folder that all executors of {master} share")
     own = getattr(shared_dir, "own", None)
     if own is None:
         own = shared_dir.own = tempfile.mkdtemp(prefix="revnear-")
