@@ -11,6 +11,7 @@ from __future__ import annotations
 import math
 
 import numpy as np
+import pandas as pd
 import pyarrow as pa
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
@@ -44,22 +45,31 @@ def extent(rows: DataFrame) -> tuple | None:
     return None if box[0] is None else tuple(box)
 
 
-def farthest(world: tuple | None, t: int) -> list[Column]:
-    """For each sector of the site (qx, qy) the largest distance of a point of the rectangle of the world and the site."""
-    qx, qy = F.col("qx"), F.col("qy")
-    x0, y0, x1, y1 = (F.lit(0),) * 4 if world is None else (
-        F.least(F.lit(world[0]), qx) - qx, F.least(F.lit(world[1]), qy) - qy, F.greatest(F.lit(world[2]), qx) - qx, F.greatest(F.lit(world[3]), qy) - qy,
-    )
+def farthest(world: tuple | None, t: int) -> Column:
+    """For each sector of the site (qx, qy) the largest distance of a point of the rectangle of the world and the site.
 
-    def ray(dx: float, dy: float) -> Column:
-        sides = [(x1 if dx > 0 else x0) / dx] * (abs(dx) > 1e-12) + [(y1 if dy > 0 else y0) / dy] * (abs(dy) > 1e-12)
-        return F.least(*sides) if len(sides) > 1 else sides[0]
+    A convex rectangle is farthest where a border of the sector leaves it, or in a corner of its own within the sector. A
+    function of the few sites only: as an expression it would be compiled for longer than it runs.
+    """
 
-    borders = [ray(*d) for d in G.directions(t)]
-    # a convex rectangle is farthest where a border of the sector leaves it or in a corner of its own
-    corners = [(G.sector_t(x, y, t), F.sqrt((x * x + y * y).cast("double"))) for x in (x0, x1) for y in (y0, y1)]
-    ends = [F.greatest(borders[s], borders[(s + 1) % len(borders)], *[F.when(own == s, far).otherwise(0.0) for own, far in corners]) for s in range(t)]
-    return [e * SLACK + 1 for e in ends]
+    @F.pandas_udf("array<double>")
+    def ends(qx: pd.Series, qy: pd.Series) -> pd.Series:
+        q = np.c_[qx, qy].astype(np.float64)
+        box = np.c_[q, q] if world is None else np.c_[np.minimum(q, world[:2]), np.maximum(q, world[2:])]
+        box -= np.c_[q, q]
+        rays = np.array(G.directions(t))
+        with np.errstate(divide="ignore", invalid="ignore"):
+            sides = np.where(rays > 0, box[:, None, 2:], box[:, None, :2]) / rays
+        sides = np.where(np.abs(rays) > 1e-12, sides, np.inf).min(2)
+        far = np.maximum(sides[:, :-1], sides[:, 1:])
+        for i, j in ((0, 1), (0, 3), (2, 1), (2, 3)):
+            x, y = box[:, i], box[:, j]
+            turn = np.mod(np.arctan2(y, x), 2 * np.pi) * t / (2 * np.pi)
+            off = np.mod(turn[:, None] - np.arange(t) + 1e-9, t)  # a corner on a border belongs to both sides
+            far = np.where(off <= 1 + 2e-9, np.maximum(far, np.hypot(x, y)[:, None]), far)
+        return pd.Series(list(far * SLACK + 1))
+
+    return ends(F.col("qx"), F.col("qy"))
 
 
 def checked(sites: DataFrame, most: int = MAX_SITES) -> DataFrame:
@@ -89,8 +99,10 @@ def with_all_sites(bounds: DataFrame, sites: DataFrame, t: int, world: tuple | N
     """The bounds of each site, infinite where a sector has none; with `capped`, none beyond the rectangle of the world."""
     none = F.array(*[F.lit(G.INFINITE)] * t)
     out = sites.select("qid", "qx", "qy", "site_id").join(F.broadcast(bounds), "qid", "left").withColumn("bounds", F.coalesce("bounds", none))
-    ends = F.array(*farthest(world, t))
-    return out.withColumn("bounds", F.zip_with("bounds", ends, lambda a, b: F.least(a, b))) if capped else out
+    if not capped:
+        return out
+    out = out.withColumn("ends", farthest(world, t))
+    return out.withColumn("bounds", F.zip_with("bounds", "ends", lambda a, b: F.least(a, b))).drop("ends")
 
 
 def upper_rows(rows: DataFrame, t: int) -> DataFrame:

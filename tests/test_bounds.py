@@ -28,7 +28,7 @@ def test_no_user_is_beyond_the_end_of_its_sector(spark, t):
     xy = rng.integers(-500, 500, (300, 2))
     users = spark.createDataFrame([(i, int(x), int(y)) for i, (x, y) in enumerate(xy)], "id long, x long, y long")
     sites = spark.createDataFrame([(0, 0, 0), (1, 499, -200), (2, 900, 900), (3, int(xy[5][0]), int(xy[5][1]))], "qid long, qx long, qy long")
-    ends = sites.withColumn("ends", F.array(*W.farthest(W.extent(users), t)))
+    ends = sites.withColumn("ends", W.farthest(W.extent(users), t))
     gx, gy = F.col("x") - F.col("qx"), F.col("y") - F.col("qy")
     pairs = ends.join(users).where((gx != 0) | (gy != 0)).withColumn("s", W.G.sector_t(gx, gy, t))
     assert pairs.where(F.sqrt(gx * gx + gy * gy) > F.get("ends", F.col("s"))).count() == 0
