@@ -85,8 +85,8 @@ def origins(passages: DataFrame) -> DataFrame:
     earlier = Window.partitionBy("conv_id", "h", "norm").orderBy("place").rangeBetween(Window.unboundedPreceding, -1)
     found = both.withColumn("from", F.max("origin").over(earlier)).where("depth > 0")
     votes = found.groupBy("conv_id", "place", "run", "depth", "n", "kind", "from").agg(F.count("*").alias("lines"))
-    best = F.max(F.when(F.col("from").isNotNull(), F.struct(-F.col("kind"), "lines", "from")))
-    return votes.groupBy("conv_id", "place", "run", "depth", "n").agg(best.alias("best")).select("conv_id", "place", "run", "depth", "n", F.col("best.from").alias("from"))
+    best = F.max(F.when(F.col("from").isNotNull(), F.struct((-F.col("kind")).alias("kind"), "lines", "from")))
+    return votes.groupBy("conv_id", "place", "run", "depth", "n").agg(best.alias("best")).select("conv_id", "place", "run", "depth", "n", F.col("best.from").alias("from"), F.expr("CASE WHEN best.kind = 0 THEN n ELSE best.lines END").alias("linked"))
 
 
 def branches(replies: DataFrame) -> DataFrame:
@@ -112,7 +112,7 @@ def link_quotes(messages: DataFrame) -> DataFrame:
     parent = votes.groupBy("conv_id", "place").agg(F.max(F.struct("n", "from")).alias("best"))
     linked = F.col("from").isNotNull()
     totals = quotes.groupBy("conv_id", "place").agg(
-        F.sum("n").alias("quoted_lines"), F.sum(F.when(linked, F.col("n")).otherwise(0)).alias("linked_lines"),
+        F.sum("n").alias("quoted_lines"), F.sum(F.when(linked, F.col("linked")).otherwise(0)).alias("linked_lines"),
         F.max("depth").alias("levels"), F.count_if((F.col("depth") > 1) & linked).alias("deep_links"),
     )
     c, p = F.col("conv_id"), F.col("place")
@@ -182,7 +182,8 @@ WITH RECURSIVE numbered AS (
   SELECT conv_id, place, i, length(regexp_replace(regexp_extract(line, '^[ 	]*(>[ 	]*)+'), '[^>]', '', 'g')) AS depth,
     trim(regexp_replace(lower(regexp_replace(line, '^[ 	]*(>[ 	]*)+', '')), '\s+', ' ', 'g')) AS norm
   FROM (SELECT conv_id, place, unnest(x) AS line, generate_subscripts(x, 1) AS i
-        FROM (SELECT conv_id, place, regexp_split_to_array(coalesce(text, ''), '?
+        FROM (SELECT conv_id, place, regexp_split_to_array(coalesce(text, ''), '
+?
 ') AS x FROM numbered))
 ), stepped AS (
   SELECT *, CASE WHEN depth <> lag(depth) OVER (PARTITION BY conv_id, place ORDER BY i) THEN 1 ELSE 0 END AS step FROM lines
@@ -199,11 +200,12 @@ found AS (
   FROM units q WHERE q.depth > 0
 ), tally AS (SELECT conv_id, place, run, depth, n, kind, origin, count(*) AS k FROM found GROUP BY ALL),
 quotes AS (
-  SELECT conv_id, place, run, depth, n, arg_max(origin, (1 - kind) * 1e15 + k * 1e9 + origin) FILTER (origin IS NOT NULL) AS origin
+  SELECT conv_id, place, run, depth, n, arg_max(origin, (1 - kind) * 1e15 + k * 1e9 + origin) FILTER (origin IS NOT NULL) AS origin,
+    arg_max(CASE WHEN kind = 0 THEN n ELSE k END, (1 - kind) * 1e15 + k * 1e9 + origin) FILTER (origin IS NOT NULL) AS linked
   FROM tally GROUP BY conv_id, place, run, depth, n
 ), votes AS (SELECT conv_id, place, origin, sum(n) AS n FROM quotes WHERE depth = 1 AND origin IS NOT NULL GROUP BY ALL),
 parent AS (SELECT conv_id, place, arg_max(origin, n * 1e9 + origin) AS origin FROM votes GROUP BY ALL),
-stats AS (SELECT conv_id, place, sum(n) AS quoted_lines, coalesce(sum(n) FILTER (origin IS NOT NULL), 0) AS linked_lines, max(depth) AS levels,
+stats AS (SELECT conv_id, place, sum(n) AS quoted_lines, coalesce(sum(linked), 0) AS linked_lines, max(depth) AS levels,
   count(*) FILTER (depth > 1 AND origin IS NOT NULL) AS deep_links FROM quotes GROUP BY ALL),
 replies AS (
   SELECT n.conv_id, n.place, coalesce(p.origin, CASE WHEN n.place > 1 THEN n.place - 1 END) AS reply_to
@@ -214,7 +216,8 @@ walk AS (
   UNION ALL SELECT c.conv_id, c.place, w.branch, w.place_in_branch + 1 FROM walk w JOIN children c
     ON c.conv_id IS NOT DISTINCT FROM w.conv_id AND c.reply_to = w.place AND c.nth = 1
 ), clean AS (
-  SELECT *, trim(array_to_string(list_filter(regexp_split_to_array(coalesce(text, ''), '?
+  SELECT *, trim(array_to_string(list_filter(regexp_split_to_array(coalesce(text, ''), '
+?
 '), lambda x: regexp_extract(x, '^[ 	]*(>[ 	]*)+') = ''), chr(10)), ' ') AS kept
   FROM numbered
 )
@@ -234,10 +237,13 @@ SQL = sql("conversations")
 #: The same over talks that quote themselves.
 QUOTED_SQL = sql(r"""(
   SELECT conv_id, turn, role,
-    coalesce('>> ' || regexp_replace(deep, '?
+    coalesce('>> ' || regexp_replace(deep, '
+?
 ', chr(10) || '>> ', 'g') || chr(10), '')
-    || coalesce('> ' || regexp_replace(CASE WHEN turn % 2 = 0 THEN near ELSE list_last(regexp_split_to_array(near, '?
-')) END, '?
+    || coalesce('> ' || regexp_replace(CASE WHEN turn % 2 = 0 THEN near ELSE list_last(regexp_split_to_array(near, '
+?
+')) END, '
+?
 ', chr(10) || '> ', 'g') || chr(10), '')
     || coalesce(text, '') AS text
   FROM (SELECT *, lag(text, 2) OVER w AS near, lag(text, 3) OVER w AS deep FROM conversations
