@@ -30,6 +30,9 @@ UNKNOWN = "und"
 #: Word characters that are no letters, beyond digits and the underscore: number signs (Nl and No).
 NUMBERS = "".join(c for c in map(chr, range(sys.maxunicode + 1)) if c.isalnum() and not c.isalpha() and not c.isdecimal())
 NO_LETTERS = re.compile(rf"[\W\d_{NUMBERS}]+")
+#: The same for texts without characters beyond U+FFFF, for which a set is one table look-up a character and no list.
+FAR = re.compile("[\U00010000-\U0010ffff]")
+NO_LETTERS_NEAR = re.compile(rf"[\W\d_{''.join(c for c in NUMBERS if not FAR.match(c))}]+")
 SAMPLE = 600
 DICTIONARY = 160_000
 #: Characters of one document that go into a dictionary at most, so that it holds many documents.
@@ -47,7 +50,8 @@ SURE = 0.2
 
 def normalised(text: str) -> bytes:
     """Lower-case letters, with one space for each run of anything else."""
-    return re.sub(NO_LETTERS, " ", text.lower()).encode("utf-8", "replace")
+    text = text.lower()
+    return (NO_LETTERS if FAR.search(text) else NO_LETTERS_NEAR).sub(" ", text).encode("utf-8", "replace")
 
 
 def held_out(doc_id: Column) -> Column:

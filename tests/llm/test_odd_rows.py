@@ -183,3 +183,9 @@ def test_given_talks_with_quotes_of_themselves(spark):
     rows = quoting.quoted_query(spark, DIR).collect()
     assert sum(r["linked_lines"] for r in rows) > 50 and sum(r["deep_links"] for r in rows) > 10
     assert any(r["branch"] > 1 for r in rows) and all("\n>" not in "\n" + r["text"] for r in rows)
+
+
+def test_letters_are_the_same_with_and_without_far_characters():
+    near = "".join(chr(c) + "a" for c in range(1, 0x10000) if not 0xD800 <= c < 0xE000)
+    assert langid.NO_LETTERS_NEAR.sub(" ", near) == langid.NO_LETTERS.sub(" ", near)
+    assert langid.normalised("A½b\U0001D7CFc \U00010107 \U00010400") == "a b c \U00010428".encode()
