@@ -3,6 +3,7 @@
 from __future__ import annotations
 
 import numpy as np
+import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
@@ -34,6 +35,40 @@ def connected_components(edges: DataFrame, tag: str = "components") -> DataFrame
         e = materialise(small, tag)
 
 
+#: Edges of a forest that one task takes at most.
+IN_ONE_TASK = 1_000_000
+
+
+def forest_of(batches):
+    """Batches of edges (a, b) to stars (node, component) of the same components: component is the smallest node."""
+    parent: dict[int, int] = {}
+
+    def top(x: int) -> int:
+        root = x
+        while (up := parent.setdefault(root, root)) != root:
+            root = up
+        while parent[x] != root:
+            parent[x], x = root, parent[x]
+        return root
+
+    for batch in batches:
+        for a, b in zip(batch.column(0).to_pylist(), batch.column(1).to_pylist()):
+            if a is not None and b is not None and (x := top(a)) != (y := top(b)):
+                parent[max(x, y)] = min(x, y)
+    node = [x for x, up in parent.items() if up != x]
+    yield pa.RecordBatch.from_arrays([pa.array(node, pa.int64()), pa.array(map(top, node), pa.int64())], ["a", "b"])
+
+
+def contracted_components(edges: DataFrame, most: int = IN_ONE_TASK) -> DataFrame:
+    """`connected_components`, after each task has cut its edges down to a forest: what is left goes to one task, if it is
+    no more than `most` edges, or through the rounds. The smallest nodes have no row of their own in the first case."""
+    stars = materialise(edges.select("a", "b").mapInArrow(forest_of, "a long, b long"), "forest")
+    if stars.count() > most:
+        return connected_components(stars)
+    stars = stars.repartition(1).mapInArrow(forest_of, "a long, b long")
+    return materialise(stars.select(F.col("a").alias("node"), F.col("b").alias("component")), "components")
+
+
 def spanning_forest(adjacent: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
     """Of a boolean adjacency matrix: (children, root of each), roots being the first node of each component."""
     n = len(adjacent)

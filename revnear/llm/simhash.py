@@ -55,7 +55,11 @@ def shingle_hashes(text: str | None, shingle: int) -> np.ndarray:
 
 def fingerprint(text: str | None, shingle: int = SHINGLE) -> int:
     """Signed 64-bit fingerprint of a text."""
-    h = shingle_hashes(text, shingle)
+    return majority(shingle_hashes(text, shingle))
+
+
+def majority(h: np.ndarray) -> int:
+    """Signed 64-bit fingerprint of unsigned hashes."""
     if not len(h):
         return 0
     ones = np.zeros(BITS, dtype=np.int64)
@@ -138,11 +142,20 @@ def links(classes: DataFrame, radius: int = RADIUS, bucket: int = BUCKET) -> Dat
         rows = heavy.join(F.broadcast(small), "t").select(F.col("new").alias("t"), F.col("fp").bitwiseAND(F.col("mask")).alias("key"), "fp", "rep")
 
 
-def near_duplicates(prints: DataFrame, key: str = "doc_id", radius: int = RADIUS) -> DataFrame:
-    """(key, _fp) to the same rows plus component_id: the smallest key reachable over links."""
+def near_duplicates(prints: DataFrame, key: str = "doc_id", radius: int = RADIUS, confirmed=None) -> DataFrame:
+    """(key, _fp) to the same rows plus component_id: the smallest key reachable over links.
+
+    With `confirmed`, rows aren't copies because their fingerprints are near: the pairs (a, b) of keys that the tables
+    connect, equal fingerprints included, go to it, and it gives (node, component) of those that hold.
+    """
     classes = prints.groupBy(F.col("_fp").alias("fp")).agg(F.min(key).alias("rep"))
     classes = materialise(classes.where("rep IS NOT NULL"), "classes")
-    stars = connected_components(links(classes, radius))
+    edges = links(classes, radius)
+    if confirmed:
+        same = prints.select("_fp", F.col(key).alias("a")).join(classes, F.col("_fp") == F.col("fp")).select("a", F.col("rep").alias("b"))
+        stars = confirmed(edges.unionByName(same.where("a <> b")))
+        return prints.join(stars, F.col(key) == F.col("node"), "left").withColumn("component_id", F.coalesce("component", key)).drop("node", "component")
+    stars = connected_components(edges)
     whole = classes.join(stars, F.col("rep") == F.col("node"), "left")
     whole = whole.select("fp", F.coalesce("component", "rep").alias("component_id"))
     return prints.join(whole, F.col("_fp") == F.col("fp"), "left").drop("fp")
@@ -157,12 +170,15 @@ def query(spark: SparkSession, sf_dir: str) -> DataFrame:
 def stage(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Pipeline stage: the document with the smallest doc_id of each component of near copies stays; columns unchanged.
 
-    Its links are similar sets of five-word shingles (`jaccard`); fingerprints of three words serve the query alone.
+    The tables take fingerprints of five-word shingles, and links are similar sets of them (`jaccard`); fingerprints of
+    three words serve the query alone.
     """
     from revnear.llm.jaccard import near_copies
 
     kept = near_copies(docs.select("doc_id", "text")).where(F.col("component_id").isNull() | (F.col("doc_id") == F.col("component_id")))
-    kept = kept.select(F.col("doc_id").alias("_kept")).distinct()
+    kept = materialise(kept.select(F.col("doc_id").alias("_kept")).distinct(), "kept")
     once = F.row_number().over(Window.partitionBy("doc_id").orderBy("doc_id"))
-    stay = docs.join(kept.hint("merge"), F.col("doc_id").eqNullSafe(F.col("_kept")), "left_semi")
-    return stay.withColumn("_once", once).where("_once = 1 OR doc_id IS NULL").drop("_once")
+    # joined and numbered by the same column: the texts are dealt once
+    stay = docs.where("doc_id IS NOT NULL").join(kept.where("_kept IS NOT NULL").hint("merge"), F.col("doc_id") == F.col("_kept"), "left_semi")
+    stay = stay.withColumn("_once", once).where("_once = 1").drop("_once")
+    return stay if kept.where("_kept IS NULL").isEmpty() else stay.unionByName(docs.where("doc_id IS NULL"))

@@ -244,6 +244,40 @@ def test_near_copies_against_all_pairs(spark, near):
     assert {r["doc_id"] for r in simhash.stage(spark, df, DIR).collect()} == set(want)
 
 
+def test_stage_goes_through_the_tables_and_deals_texts_once(spark, docs, monkeypatch):
+    passed = []
+    links = simhash.links
+
+    def seen(classes, *rest):
+        passed.append(classes.columns)
+        return links(classes, *rest)
+
+    monkeypatch.setattr(simhash, "links", seen)
+    plan = simhash.stage(spark, docs, DIR)._jdf.queryExecution().executedPlan().toString()
+    assert passed == [["fp", "rep"]]
+    assert plan.count("Exchange hashpartitioning") == 2  # texts and ids
+
+
+def test_sketches_differ_in_no_more_places_than_sets():
+    rng = np.random.default_rng(3)
+    for n in (0, 1, 40, 120, 130, 3000, 30_000):
+        s = np.unique(rng.integers(0, 1 << 63, n).astype(np.uint64))
+        for share in (0.02, 0.2, 1):
+            t = np.union1d(rng.choice(s, int(len(s) * (1 - share)), replace=False), rng.integers(0, 1 << 63, int(n * share * rng.random())).astype(np.uint64))
+            assert jaccard.differing(jaccard.sketch(s), jaccard.sketch(t)) <= len(np.setxor1d(s, t))
+    one, other = (np.arange(k, 400, 2, dtype=np.uint64) for k in (0, 1))
+    assert jaccard.differing(jaccard.sketch(one), jaccard.sketch(other)) == 400
+
+
+@pytest.mark.parametrize("most", [1_000_000, 0])
+def test_contracted_components(spark, most):
+    rng = np.random.default_rng(5)
+    edges = [(int(a), int(b)) for a, b in rng.integers(0, 300, (170, 2))] + [(5, 5)]
+    df = spark.createDataFrame([*edges, (None, 3)], "a long, b long").repartition(3)
+    got = {r["node"]: r["component"] for r in components.contracted_components(df, most).collect()}
+    assert [got.get(i, i) for i in range(300)] == plain_components(300, edges)
+
+
 def test_cover_tree_pairs_are_exact():
     rng = np.random.default_rng(4)
     for n, noise in ((1, 0.1), (60, 0.02), (150, 0.2)):
