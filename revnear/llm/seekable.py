@@ -30,7 +30,7 @@ from pyspark import TaskContext
 from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
-from revnear.llm.tokens import encoder, groups, tokenizer_file
+from revnear.llm.tokens import encoder, groups, in_slices, tokenizer_file
 from revnear.plans.shared import load, materialise, new_path
 
 # Fixed values of the seekable zstandard format.
@@ -43,7 +43,7 @@ FRAME_BYTES = 1 << 18
 FILE_BYTES = 1 << 28
 LEVEL = 1
 #: Encoded pieces that a worker remembers in each of two generations; the writer needs memory beside them.
-REMEMBER = 500_000
+REMEMBER = 800_000
 
 
 def file_system(path: str):
@@ -162,7 +162,7 @@ def write_tokens(docs: DataFrame, path: str, tokenizer: str | None = None) -> Da
             writer.close()
             made.append((made_name, task.partitionId(), len(made), writer.n_docs, writer.n_tokens))
 
-        for batch in batches:
+        for batch in in_slices(batches):
             keys, texts = batch.column("doc_id").to_pylist(), batch.column("text").to_pylist()
             for a, b in groups(texts):
                 for k, ids in zip(keys[a:b], encode(texts[a:b])):

@@ -2,6 +2,8 @@
 
 from __future__ import annotations
 
+import ctypes
+import gc
 import json
 import re
 import string
@@ -9,12 +11,16 @@ import sys
 import types
 
 import numpy as np
+import pyarrow as pa
 
-#: Texts of about so many characters go through the encoder together: their pieces fit the processor's cache.
-CALL_CHARS = 1 << 16
+#: Texts of about so many characters go through the encoder together, so a piece they share is looked up once.
+CALL_CHARS = 1 << 20
 #: Encoded words that a worker remembers at most.
 CACHE_WORDS = 600_000
 END_ID = 0
+SPACES = np.isin(np.arange(256), [*range(9, 14), 32])
+#: White space beyond ASCII.
+WIDE = tuple(c for c in map(chr, range(128, 0x3001)) if c.isspace())
 
 
 def tokenizer_file() -> str:
@@ -29,6 +35,26 @@ def worker_store() -> types.ModuleType:
     return sys.modules.setdefault("_revnear_worker", types.ModuleType("_revnear_worker"))
 
 
+def give_back() -> None:
+    """Return to the machine what earlier tasks of this Python worker have freed; allocators keep it otherwise."""
+    gc.collect()
+    pa.default_memory_pool().release_unused()
+    try:
+        ctypes.CDLL(None).malloc_trim(0)
+    except (AttributeError, OSError):  # not glibc
+        pass
+
+
+#: Rows of a batch whose texts are Python strings at once.
+ROWS = 1024
+
+
+def in_slices(batches, rows: int = ROWS):
+    for batch in batches:
+        for start in range(0, batch.num_rows, rows):
+            yield batch.slice(start, rows)
+
+
 def cuts_like_byte_level(description: str) -> bool:
     """Whether pieces between white space can be encoded apart: plain byte-level cutting, no prefix, no normaliser."""
     of = json.loads(description)
@@ -36,6 +62,22 @@ def cuts_like_byte_level(description: str) -> bool:
     return cut.get("type") == "ByteLevel" and cut.get("use_regex", True) and not cut.get("add_prefix_space") and not of.get("normalizer")
 
 
+def starts(data: np.ndarray, texts: np.ndarray) -> np.ndarray:
+    """Where the pieces ` ?\\S+|\\s+(?!\\S)|\\s` of UTF-8 texts without other than ASCII white space begin.
+
+    A run of white space before a word is cut before its last character, which the word takes if it is a space.
+    """
+    white = SPACES[data]
+    begins = np.zeros(len(data) + 1, bool)
+    begins[texts] = True
+    begins[-1] = True
+    after, space = white[:-1], data[:-1] == 32
+    cut = begins[:-1].copy()
+    cut[1:] |= np.where(white[1:], ~after, after & ~space)
+    cut[:-1] |= after & ~white[1:] & ~begins[1:-1]
+    return np.flatnonzero(cut)
+
+
 def encoder(path: str, remember: int = CACHE_WORDS):
     """texts -> for each its ids as little-endian unsigned 32-bit integers, end id included.
 
@@ -54,7 +96,7 @@ def encoder(path: str, remember: int = CACHE_WORDS):
         store.special = [x.content for x in store.tokenizer.get_added_tokens_decoder().values()]
         store.cuts = cuts_like_byte_level(store.tokenizer.to_str())
     tokenizer, odd = store.tokenizer, (*store.special, "\x1c", "\x1d", "\x1e", "\x1f")
-    pieces = re.compile(r" ?\S+|\s+(?!\S)|\s").findall if store.cuts else lambda text: []
+    pieces = re.compile(r" ?\S+|\s+(?!\S)|\s").findall
     end = np.array([END_ID], "<u4").tobytes()
     feed = tokenizer.encode("\n", add_special_tokens=False).ids
 
@@ -86,16 +128,57 @@ def encoder(path: str, remember: int = CACHE_WORDS):
         known.update((w, one(w)) for w in need if w not in known)
         known.update((w, known[stem] + known[tail]) for w, stem, tail in split)
 
-    def encode(texts: list[str | None]) -> list[bytes]:
-        parts = [pieces(t) if t and not any(x in t for x in odd) else [] for t in texts]
+    def spelled(words: list[str]) -> list[bytes]:
+        """The ids of each of some distinct pieces."""
         if len(store.young) > remember:  # what isn't met again while the next generation fills is forgotten
             store.young, store.old = {}, store.young
         young, old = store.young, store.old
-        new = {w for p in parts for w in set(p).difference(young)}
-        again = new & old.keys()
-        young.update((w, old[w]) for w in again)
-        learn(new - again, young)
-        return [(one(t) if t and not p else b"".join(map(young.__getitem__, p))) + end for t, p in zip(texts, parts)]
+        got = list(map(young.get, words))
+        new = [i for i, ids in enumerate(got) if ids is None]
+        if new:
+            again = {words[i]: old[words[i]] for i in new if words[i] in old}
+            young.update(again)
+            learn({words[i] for i in new if words[i] not in again}, young)
+            for i in new:
+                got[i] = young[words[i]]
+        return got
+
+    def together(texts: list[str]) -> list[bytes]:
+        """Texts whose only white space is ASCII, each of them not empty."""
+        raw = [t.encode() for t in texts]
+        edges = np.cumsum([0, *map(len, raw)])
+        data = np.frombuffer(b"".join(raw), np.uint8)
+        at = starts(data, edges[:-1])
+        # offsets of 32 bits would overflow on a text of 2 GB
+        big = len(data) > 2**31 - 1
+        cuts = np.r_[at, len(data)].astype("<i8" if big else "<i4")
+        of = pa.Array.from_buffers(pa.large_string() if big else pa.string(), len(at), [None, pa.py_buffer(cuts), pa.py_buffer(data)]).dictionary_encode()
+        ids, which = spelled(of.dictionary.to_numpy(zero_copy_only=False).tolist()), of.indices.to_numpy()
+        size = np.fromiter(map(len, ids), np.int64, len(ids)) // 4
+        flat, first = np.frombuffer(b"".join(ids), "<u4"), np.cumsum(size) - size
+        n = size[which]
+        ends = np.r_[0, np.cumsum(n)]
+        out = flat[np.arange(ends[-1]) + np.repeat(first[which] - ends[:-1], n)].tobytes()
+        own = (4 * ends[np.searchsorted(at, edges)]).tolist()
+        return [out[a:b] for a, b in zip(own, own[1:])]
+
+    def encode(texts: list[str | None]) -> list[bytes]:
+        out, plain = [end] * len(texts), []
+        for i, t in enumerate(texts):
+            if not t:
+                continue
+            if not store.cuts or any(x in t for x in odd):
+                out[i] = one(t) + end
+            elif t.isascii() or not any(x in t for x in WIDE):
+                plain.append(i)
+            else:
+                cut = pieces(t)
+                words = list(dict.fromkeys(cut))
+                out[i] = b"".join(map(dict(zip(words, spelled(words))).__getitem__, cut)) + end
+        if plain:
+            for i, ids in zip(plain, together([texts[i] for i in plain])):
+                out[i] = ids + end
+        return out
 
     return encode
 

@@ -497,3 +497,36 @@ def test_pipeline_stages(spark):
     assert [n for n, _ in corpus_pipeline.STAGES] == ["quality", "language", "near_duplicates", "mixing", "packing"]
     out = corpus_pipeline.run(spark, DIR)
     assert out.count() > 50 and out.where("length < 1 OR length > 1024").count() == 0
+
+
+def test_pieces_are_those_of_the_pattern_and_the_library():
+    import random
+    import re
+
+    from tokenizers import Tokenizer
+
+    from revnear.llm.tokens import encoder, starts, tokenizer_file
+
+    rng = random.Random(7)
+    pattern = re.compile(r" ?\S+|\s+(?!\S)|\s")
+    plain = ["".join(rng.choice(" \t\n\r\x0b\x0cab.'é0世") for _ in range(rng.randint(1, 30))) for _ in range(800)]
+    raw = [t.encode() for t in plain]
+    edges = np.cumsum([0, *map(len, raw)])
+    data = np.frombuffer(b"".join(raw), np.uint8)
+    cut = [*starts(data, edges[:-1]).tolist(), len(data)]
+    assert [bytes(data[a:b]).decode() for a, b in zip(cut, cut[1:])] == [w for t in plain for w in pattern.findall(t)]
+    odd = ["".join(rng.choice(" \n\x1c\x85\xa0 　ab.") for _ in range(rng.randint(0, 30))) for _ in range(200)]
+    texts = [None, "", *plain, *odd, "<|endoftext|> a"]
+    whole = Tokenizer.from_file(tokenizer_file())
+    want = [np.array([*whole.encode(t or "", add_special_tokens=False).ids, 0], "<u4").tobytes() for t in texts]
+    assert encoder(tokenizer_file())(texts) == want
+
+
+def test_a_batch_is_read_in_slices():
+    import pyarrow as pa
+
+    from revnear.llm.tokens import in_slices
+
+    batch = pa.record_batch({"a": list(range(25))})
+    cut = list(in_slices([batch, batch.slice(0, 0)], 10))
+    assert [b.num_rows for b in cut] == [10, 10, 5] and sum((b.column("a").to_pylist() for b in cut), []) == list(range(25))
