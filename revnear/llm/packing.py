@@ -23,7 +23,7 @@ from pyspark import TaskContext
 from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
-from revnear.llm.tokens import CACHE_WORDS, encoder, groups, tokenizer_file
+from revnear.llm.tokens import CACHE_WORDS, encoder, give_back, groups, in_slices, tokenizer_file
 from revnear.plans.shared import load, materialise
 
 SEQUENCE = 1024
@@ -77,8 +77,9 @@ def pieces(docs: DataFrame, key: list[str], room: int = SEQUENCE, tokenizer: str
     schema += ", start long, length long, ids_crc32 long, doc_tokens long, part int, rank_in_part long"
 
     def cut(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        give_back()
         encode, part, seen = encoder(vocabulary, remember), TaskContext.get().partitionId(), defaultdict(int)
-        for batch in batches:
+        for batch in in_slices(batches):
             texts = batch.column("_pack_text").to_pylist()
             rows = []
             for a, b in groups(texts):
