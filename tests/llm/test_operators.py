@@ -244,6 +244,33 @@ def test_near_copies_against_all_pairs(spark, near):
     assert {r["doc_id"] for r in simhash.stage(spark, df, DIR).collect()} == set(want)
 
 
+@pytest.mark.parametrize("near, hits", [(8, False), (2, True)])
+def test_big_groups_of_near_copies_make_few_pairs(spark, monkeypatch, near, hits):
+    """Copies of one text with a few words changed: some pairs are similar, most not quite."""
+    rng = np.random.default_rng(12)
+    base, sets = rng.integers(1, 1 << 62, 150).astype(np.uint64), []
+    for i in range(400):
+        own = base.copy()
+        at = rng.choice(np.arange(30, 150), 21 if i % 8 else 8, replace=False)  # the first 30 stay common to all
+        own[at] = rng.integers(1, 1 << 62, len(at))
+        sets.append(np.unique(own))
+    sets += sets[:40]  # copies, which belong to the classes of others
+    monkeypatch.setattr(jaccard, "shingle_set", lambda t: sets[int(t)] if t else np.zeros(0, np.uint64))
+    monkeypatch.setattr(jaccard, "frequent", lambda docs, total: (np.sort(base[30:]), np.arange(1, 121)))  # the common ones come first
+    made, verified = [], jaccard.verified
+    monkeypatch.setattr(jaccard, "verified", lambda pairs, *rest: made.append(pairs.count()) or verified(pairs, *rest))
+    if hits:
+        monkeypatch.setattr(jaccard, "hinted", lambda docs, ids: (docs.select("doc_id", "text", jaccard.F.lit(0).alias("_at")), lambda batch: batch))
+    n = len(sets)
+    df = spark.createDataFrame([(i, str(i)) for i in range(n)], "doc_id long, text string").repartition(3)
+    got = {r["doc_id"]: r["component_id"] for r in jaccard.near_copies(df, near).collect()}
+    common = lambda i, j: len(np.intersect1d(sets[i], sets[j]))
+    linked = [(i, j) for i, j in itertools.combinations(range(n), 2) if 9 * common(i, j) >= 4 * (len(sets[i]) + len(sets[j]))]
+    assert [got[i] for i in range(n)] == plain_components(n, linked)
+    assert len(set(got.values())) > 40 and max(np.bincount(list(got.values()))) > 40
+    assert sum(made[2:]) < 40 * n, made
+
+
 def test_stage_goes_through_the_tables_and_deals_texts_once(spark, docs, monkeypatch):
     passed = []
     links = simhash.links
