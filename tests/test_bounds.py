@@ -62,3 +62,15 @@ def test_one_set_queries_go_down_one_tree_once():
         assert not [row for row in trace.rows if row[1] == "U"]
         if m in ("exact_zone", "arc_wedge"):
             assert not [row for row in trace.rows if row[0] == "verify"]
+
+
+@pytest.mark.parametrize("mono", [False, True])
+def test_arcs_of_a_site_at_the_edge_leave_most_facilities_unread(mono):
+    rng = np.random.default_rng(9)
+    f, u = (PageTree(np.arange(20_000), rng.integers(0, 100_000, (20_000, 2)), 16) for _ in range(2))
+    u = f if mono else u
+    for row in (f.xy[:, 0].argmin(), f.xy.sum(1).argmax()):
+        site, own = tuple(map(int, f.xy[row])), int(f.ids[row])
+        ids, _, n = answer("arc_wedge", 5, site, f, u, mono, own)
+        assert ids.tolist() == answer("exact_zone", 5, site, f, u, mono, own)[0].tolist() and len(ids)
+        assert n["facility_points"] < 4000
