@@ -50,3 +50,16 @@ def test_candidates_of_one_place_share_a_disc(spark, sets):
     out = W.range_verify(kept, facilities)
     assert len({r["closer"] for r in out.where("qid = 1").collect()}) == 1 and out.count() == 51
     assert not re.search(r"keys=\[qid#\d+L?, uid", out._jdf.queryExecution().executedPlan().toString())
+
+
+def test_crowded_discs_are_dropped_by_counts_of_cells(spark):
+    rng = np.random.default_rng(6)
+    xy = np.r_[rng.integers(0, 300, (400, 2)), rng.integers(0, 20_000, (200, 2)), [[5000, 5000]] * 20]
+    facilities = spark.createDataFrame([(i, int(x), int(y)) for i, (x, y) in enumerate(xy)], "id long, x long, y long")
+    site = np.array([9000, 9000])
+    d2 = ((xy - site) ** 2).sum(1)
+    kept = spark.createDataFrame([(0, i, int(x), int(y), int(d)) for i, ((x, y), d) in enumerate(zip(xy, d2))], "qid long, uid long, ux long, uy long, d2 long")
+    closer = (((xy[:, None] - xy[None]) ** 2).sum(2) < d2[:, None]).sum(1)
+    got = {r["uid"]: r["closer"] for r in W.range_verify(kept, facilities, 8).collect()}
+    assert all(got[i] == closer[i] for i in got) and set(np.flatnonzero(closer < 8)) <= set(got)
+    assert 8 > closer.min() and len(got) < 60
