@@ -27,7 +27,7 @@ from pyspark.sql import Window
 from pyspark.sql import functions as F
 
 from revnear.llm.components import connected_components, spanning_forest
-from revnear.plans.shared import load, materialise
+from revnear.plans.shared import load, materialise, small_batches
 
 RADIUS = 3
 SHINGLE = 3
@@ -175,7 +175,8 @@ def stage(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """
     from revnear.llm.jaccard import near_copies
 
-    kept = near_copies(docs.select("doc_id", "text")).where(F.col("component_id").isNull() | (F.col("doc_id") == F.col("component_id")))
+    with small_batches(spark):
+        kept = near_copies(docs.select("doc_id", "text")).where(F.col("component_id").isNull() | (F.col("doc_id") == F.col("component_id")))
     kept = materialise(kept.select(F.col("doc_id").alias("_kept")).distinct(), "kept")
     once = F.row_number().over(Window.partitionBy("doc_id").orderBy("doc_id"))
     # joined and numbered by the same column: the texts are dealt once

@@ -5,10 +5,13 @@ import zlib
 
 import duckdb
 import numpy as np
+import pyarrow as pa
 import pytest
 import xxhash
+from pyspark.sql import functions as F
 
 from revnear.llm import components, covertree, jaccard, langid, mixing, packing, quality, quoting, seekable, simhash, tokens, topk, toxicity
+from revnear.plans import shared
 from revnear.plans.shared import new_path
 
 DIR = "/root/testdata/sf0.001"
@@ -285,6 +288,25 @@ def test_stage_goes_through_the_tables_and_deals_texts_once(spark, docs, monkeyp
     assert plan.count("Exchange hashpartitioning") == 2  # texts and ids
 
 
+def test_stage_sends_long_texts_in_small_batches(spark, monkeypatch):
+    seen = []
+
+    def sizes(batches):
+        for batch in batches:
+            yield pa.RecordBatch.from_pydict({"rows": pa.array([batch.num_rows], pa.int64()), "bytes": pa.array([batch.nbytes], pa.int64())})
+
+    def instead(docs):
+        seen.extend(docs.select("text").mapInArrow(sizes, "rows long, bytes long").collect())
+        return docs.select("doc_id", F.col("doc_id").alias("component_id"))
+
+    monkeypatch.setattr(jaccard, "near_copies", instead)
+    docs = spark.range(0, 4000, 1, 1).select(F.col("id").alias("doc_id"), F.repeat(F.lit("word "), 2000).alias("text"))
+    before = spark.conf.get(shared.BATCH)
+    assert simhash.stage(spark, docs, "").count() == 4000
+    assert sum(r["rows"] for r in seen) == 4000 and max(r["bytes"] for r in seen) < 6 << 20
+    assert spark.conf.get(shared.BATCH) == before
+
+
 def test_sketches_differ_in_no_more_places_than_sets():
     rng = np.random.default_rng(3)
     for n in (0, 1, 40, 120, 130, 3000, 30_000):
