@@ -5,8 +5,8 @@ import pytest
 from pyspark.sql import functions as F
 
 from revnear.model.adapters import fixture
-from revnear.replay.run import answer, floor_pages
-from revnear.replay.tree import PageTree
+from revnear.replay.run import answer, floor_pages, range_test
+from revnear.replay.tree import PageTree, Trace
 from revnear.wave import engine as W
 
 METHODS = ("sextant", "window_trim", "disjoint_cover", "hull_fence", "exact_zone", "arc_wedge")
@@ -74,3 +74,28 @@ def test_arcs_of_a_site_at_the_edge_leave_most_facilities_unread(mono):
         ids, _, n = answer("arc_wedge", 5, site, f, u, mono, own)
         assert ids.tolist() == answer("exact_zone", 5, site, f, u, mono, own)[0].tolist() and len(ids)
         assert n["facility_points"] < 4000
+
+
+def test_candidates_of_one_place_are_verified_once():
+    rng = np.random.default_rng(8)
+    xy = clustered(rng, 3000)
+    site, places = xy[5], xy[rng.integers(0, 3000, 40)] + 3
+    opened = []
+
+    class Counted(PageTree):
+        def children(self, level, page):
+            opened.append((level, page))
+            return super().children(level, page)
+
+    tree, p = Counted(np.arange(3000), xy, 16), rng.permutation(np.repeat(places, 30, axis=0)) - site
+    one_by_one, right = Trace(), []
+    for u in p:
+        right += range_test(None, u[None, :], tree, site, 5, one_by_one).tolist()
+    d = ((xy[None] - (p + site)[:, None]) ** 2).sum(2)
+    assert right == ((d < (p * p).sum(1)[:, None]).sum(1) < 5).tolist()
+    apart, trace = len(opened), Trace()
+    opened.clear()
+    assert range_test(None, p, tree, site, 5, trace).tolist() == right
+    assert trace.rows == one_by_one.rows and len(trace.rows) == apart
+    assert len(opened) * 30 <= apart
+    assert len(set(map(id, trace.rows))) == len(set(trace.rows))
